@@ -10,8 +10,9 @@ from .packing import op7_packing
 from .pii import op10_pii
 from .quality import op1_quality_rules
 from .sharding import op4_sharding
+from .toxicity import op5_toxicity
 from .warc import SQL as WARC_SQL
 from .warc import op9_warc
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_byte_bpe, op3_ngram_join, op4_sharding, op6_line_dedup, op7_packing, op9_warc, op10_pii)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_byte_bpe, op3_ngram_join, op4_sharding, op5_toxicity, op6_line_dedup, op7_packing, op9_warc, op10_pii)}
 SQL = {"op6_line_dedup": LINE_SQL, "op9_warc": WARC_SQL}
