@@ -20,7 +20,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import table
+from .common import extended, table
 
 RANKS = "byte_bpe_multi_50k.tiktoken"
 #: Finished pieces that a worker remembers before it begins anew.
@@ -119,7 +119,7 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", path: str | None
             ids = pa.array([bpe.encode(x) for x in batch.column(text).to_pylist()], pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([*batch.columns, ids], names=[*batch.schema.names, out])
 
-    return df.mapInArrow(run, df.schema.add(out, "array<int>"))
+    return df.mapInArrow(run, extended(df.schema, f"`{out}` array<int>"))
 
 
 def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", path: str | None = None) -> DataFrame:
@@ -131,7 +131,7 @@ def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", path: str | None
             data = pa.array([bpe.decode(x) for x in batch.column(ids).to_pylist()], pa.binary())
             yield pa.RecordBatch.from_arrays([*batch.columns, data], names=[*batch.schema.names, out])
 
-    return df.mapInArrow(run, df.schema.add(out, "binary"))
+    return df.mapInArrow(run, extended(df.schema, f"`{out}` binary"))
 
 
 def digests(docs: DataFrame, path: str | None = None) -> DataFrame:

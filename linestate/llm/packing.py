@@ -158,3 +158,8 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, end: int = END, path: str |
 
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"))
+
+
+def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pipeline stage, the last: the pieces of all documents with their places."""
+    return pack(docs)

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import extended, table
 
 TRAIN_ROWS = 40_000
 MAX_TERMS = 4_000
@@ -229,7 +229,7 @@ def scored(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) ->
     """All rows and columns with score and predicted."""
     terms, beta = learn(docs, labels, train_rows)
     shared = docs.sparkSession.sparkContext.broadcast((terms, beta))  # at most MAX_TERMS terms
-    schema = docs.drop("score", "predicted").schema.add("score", "double")
+    schema = extended(docs.drop("score", "predicted").schema, "score double")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         terms, beta = shared.value
