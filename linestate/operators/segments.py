@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import lines
+from ..functions.hmm import lines_of
 from ..schemas import MERGE_LOG, SEGMENTS
 
 MAX_POINTS = 5_000_000
@@ -41,7 +42,8 @@ def merge_costs(segments: DataFrame) -> DataFrame:
     """For each boundary, the error of the line over both neighbours."""
     w = Window.partitionBy("series_id").orderBy("t_start")
     both = {m: F.col(m) + F.lead(m).over(w) for m in MOMENTS}
-    return segments.select("series_id", F.col("t_end").alias("boundary_t"), line_from(*(both[m] for m in MOMENTS))[2].alias("height")).where("height is not null")
+    priced = segments.select("series_id", F.col("t_end").alias("boundary_t"), line_from(*(both[m] for m in MOMENTS))[2].alias("height"), F.lead("n").over(w).alias("_next"))
+    return priced.where("_next is not null").drop("_next")
 
 
 def bottom_up_rounds(series: DataFrame, eps_r: float, rounds: int = 64, store=None) -> DataFrame:
@@ -94,8 +96,6 @@ def bottom_up(series: DataFrame, eps_r: float, err: str = "sse", key: str = "mer
 
 
 def segment_rows(series_id: str, x, cuts: list[int], first: int = 1) -> pd.DataFrame:
-    from ..functions.hmm import lines_of
-
     length, slope, intercept, sse = lines_of(x, cuts)
     ends = pd.Series(cuts)
     return pd.DataFrame({"series_id": series_id, "seg_id": range(1, len(cuts) + 1), "t_start": (ends - length + first).astype("int64"), "t_end": (ends + first - 1).astype("int64"), "len": length.astype("int32"), "slope": slope, "intercept": intercept - slope * (first - 1), "err": sse})

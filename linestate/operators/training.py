@@ -6,10 +6,12 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from ..functions import hmm
 from ..functions.hmm import LineStateModel
-from ..schemas import COST, MODEL, STATES, TRACE
+from ..schemas import ASSIGN, COST, MODEL, STATES, TRACE
+from .segments import segment_rows
 
 
 def scaled(pdf: pd.DataFrame, train: int) -> tuple[np.ndarray, float, float]:
@@ -55,7 +57,7 @@ def states_of(models: DataFrame) -> DataFrame:
     """Model rows -> one row for each state."""
     k = F.posexplode(F.arrays_zip("mu_len", "var_len", "mu_slope", "var_slope", "pi"))
     n = F.size(F.filter("path", lambda s: s == F.col("state"))).cast("long")
-    return models.select("series_id", "path", k.alias("state", "s")).select("series_id", F.lit(0).alias("round"), "state", n.alias("n"), *(F.col(f"s.{c}").alias(c) for c in ("mu_len", "var_len", "mu_slope", "var_slope", "pi"))).to(_struct(STATES))
+    return models.select("series_id", "path", k.alias("state", "s")).select("series_id", F.lit(0).alias("round"), "state", n.alias("n"), *(F.col(f"s.{c}").alias(c) for c in ("mu_len", "var_len", "mu_slope", "var_slope", "pi"))).to(StructType.fromDDL(STATES))
 
 
 def transitions_of(models: DataFrame) -> DataFrame:
@@ -63,18 +65,10 @@ def transitions_of(models: DataFrame) -> DataFrame:
     return rows.where("p > 0")
 
 
-def _struct(ddl: str):
-    from pyspark.sql.types import StructType
-
-    return StructType.fromDDL(ddl)
-
-
 def decode(series: DataFrame, models: DataFrame, eps_r: float, prune: str = "reach", factored: bool = True, prior: str = "freq") -> DataFrame:
     """Segments with states of new series under their models; co-grouped on series_id. An impossible split gives no rows."""
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        from .segments import segment_rows
-
         empty = pd.DataFrame(columns=["series_id", "seg_id", "t_start", "t_end", "len", "slope", "intercept", "err", "state"])
         if not len(left) or not len(right):
             return empty
@@ -85,8 +79,6 @@ def decode(series: DataFrame, models: DataFrame, eps_r: float, prune: str = "rea
             return empty
         return segment_rows(row["series_id"], x, found.cuts, int(left["t"].min())).assign(state=found.states.astype("int32"))
 
-    from ..schemas import ASSIGN
-
     return series.groupBy("series_id").cogroup(models.groupBy("series_id")).applyInPandas(run, ASSIGN)
 
 

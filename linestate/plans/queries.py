@@ -73,14 +73,14 @@ def assigned(spark: SparkSession, sf_dir: str) -> DataFrame:
 # series
 
 
-@query(f"WITH {O.EV15} SELECT series_id, t, round(x, 6) + 0.0 AS x FROM ev15_s")
+@query(f"WITH {O.EV15} SELECT series_id, t, round(x, 9) + 0.0 AS x FROM ev15_s")
 def resample_15m(spark, sf_dir):
-    return series_out(R.ev15_sparse(spark, sf_dir))
+    return series_out(R.ev15_sparse(spark, sf_dir), 9)
 
 
-@query(f"WITH {O.EV15} SELECT series_id, t, round(x, 6) + 0.0 AS x FROM ev15")
+@query(f"WITH {O.EV15} SELECT series_id, t, round(x, 9) + 0.0 AS x FROM ev15")
 def gap_fill_linear(spark, sf_dir):
-    return series_out(R.ev15(spark, sf_dir))
+    return series_out(R.ev15(spark, sf_dir), 9)
 
 
 @query(f"WITH {O.EV15}, {O.scaled('ev15', 'z')} SELECT series_id, t, round(x, 6) + 0.0 AS x FROM z")
@@ -93,9 +93,9 @@ def cumdev_walk(spark, sf_dir):
     return series_out(R.ev15_walk(spark, sf_dir), 4)
 
 
-@query(f"WITH {O.EV60} SELECT series_id, t, round(x, 6) + 0.0 AS x FROM ev60")
+@query(f"WITH {O.EV60} SELECT series_id, t, round(x, 9) + 0.0 AS x FROM ev60")
 def event_type_series(spark, sf_dir):
-    return series_out(R.ev60_type(spark, sf_dir))
+    return series_out(R.ev60_type(spark, sf_dir), 9)
 
 
 @query(f"WITH {O.OD_DAY} SELECT series_id, t, round(x, 1) + 0.0 AS x FROM od_day_walk")
@@ -123,9 +123,9 @@ def vec_series(spark, sf_dir):
     return series_out(R.vec64(spark, sf_dir))
 
 
-@query(f"WITH {O.EV15}, {O.planted('planted', SHAPE_A, SHAPE_B)} SELECT series_id, t, round(x, 6) + 0.0 AS x FROM planted")
+@query(f"WITH {O.EV15}, {O.planted('planted', SHAPE_A, SHAPE_B)} SELECT series_id, t, round(x, 9) + 0.0 AS x FROM planted")
 def planted_series(spark, sf_dir):
-    return series_out(R.planted(spark, sf_dir))
+    return series_out(R.planted(spark, sf_dir), 9)
 
 
 @query("SELECT 'conv_' || CAST(conv_id AS VARCHAR) AS series_id, turn + 1 AS t, round(CAST(length(text) AS DOUBLE), 6) + 0.0 AS x FROM conversations")
@@ -155,24 +155,24 @@ def merge_costs_round1(spark, sf_dir):
 
 
 ROUNDS = """
-seg AS (SELECT 0 AS k, t_start, t_end, n, st, stt, sx, sxx, stx, true AS changed FROM (
+seg AS (SELECT 0 AS k, t_start, t_end, n, st, stt, sx, sxx, stx FROM (
     SELECT min(t) AS t_start, max(t) AS t_end, count(*)::DOUBLE AS n, sum(t)::DOUBLE AS st, sum(t * t)::DOUBLE AS stt, sum(x) AS sx, sum(x * x) AS sxx, sum(t * x) AS stx FROM series WHERE t <= 480 GROUP BY (t + 1) // 2)
   UNION ALL
-  SELECT k + 1, head, max(t_end), sum(n), sum(st), sum(stt), sum(sx), sum(sxx), sum(stx), bool_or(bool_or(joins)) OVER () FROM (
+  SELECT k + 1, head, max(t_end), sum(n), sum(st), sum(stt), sum(sx), sum(sxx), sum(stx) FROM (
     SELECT *, CASE WHEN coalesce(lag(joins) OVER (ORDER BY t_start), false) THEN lag(t_start) OVER (ORDER BY t_start) ELSE t_start END AS head FROM (
       SELECT *, coalesce(cost <= 0.05 AND (lag(cost) OVER (ORDER BY t_start) IS NULL OR lag(cost) OVER (ORDER BY t_start) > cost) AND (lead(cost) OVER (ORDER BY t_start) IS NULL OR lead(cost) OVER (ORDER BY t_start) >= cost), false) AS joins FROM (
-        SELECT *, greatest(vxx - vtx * vtx / vtt, 0) AS cost FROM (
+        SELECT *, CASE WHEN nn IS NOT NULL THEN greatest(vxx - vtx * vtx / vtt, 0) END AS cost FROM (
           SELECT *, (sxx + nxx) - (sx + nx) * (sx + nx) / (n + nn) AS vxx, (stx + ntx) - (st + nt) * (sx + nx) / (n + nn) AS vtx, (stt + ntt) - (st + nt) * (st + nt) / (n + nn) AS vtt FROM (
-            SELECT *, lead(n) OVER (ORDER BY t_start) AS nn, lead(st) OVER (ORDER BY t_start) AS nt, lead(stt) OVER (ORDER BY t_start) AS ntt, lead(sx) OVER (ORDER BY t_start) AS nx, lead(sxx) OVER (ORDER BY t_start) AS nxx, lead(stx) OVER (ORDER BY t_start) AS ntx FROM seg WHERE changed))))) GROUP BY k, head)
+            SELECT *, lead(n) OVER (ORDER BY t_start) AS nn, lead(st) OVER (ORDER BY t_start) AS nt, lead(stt) OVER (ORDER BY t_start) AS ntt, lead(sx) OVER (ORDER BY t_start) AS nx, lead(sxx) OVER (ORDER BY t_start) AS nxx, lead(stx) OVER (ORDER BY t_start) AS ntx FROM seg WHERE k < 24))))) GROUP BY k, head)
 """
 
 
-@query(f"WITH RECURSIVE {PLANTED}, {ROUNDS} SELECT 'planted' AS series_id, t_start, t_end, CAST(n AS INT) AS len FROM seg WHERE k = (SELECT max(k) FROM seg)")
+@query(f"WITH RECURSIVE {PLANTED}, {ROUNDS} SELECT 'planted' AS series_id, t_start, t_end, CAST(n AS INT) AS len FROM seg WHERE k = 24")
 def bottom_up_segments(spark, sf_dir):
     return S.bottom_up(scaled_planted(spark, sf_dir).where("t <= 480"), 0.05).select("series_id", "t_start", "t_end", "len")
 
 
-@query(f"WITH RECURSIVE {PLANTED}, {ROUNDS} SELECT 'planted' AS series_id, t_start, t_end, CAST(n AS INT) AS len FROM seg WHERE k = (SELECT max(k) FROM seg)")
+@query(f"WITH RECURSIVE {PLANTED}, {ROUNDS} SELECT 'planted' AS series_id, t_start, t_end, CAST(n AS INT) AS len FROM seg WHERE k = 24")
 def bottom_up_rounds(spark, sf_dir):
     from ..sources.scratch import stored
 
@@ -403,16 +403,16 @@ def gaussian_check(spark, sf_dir):
 # surface
 
 
-@query("SELECT event_type, CAST(date_trunc('day', ts) AS DATE) AS day, count(*) AS n, CAST(grouping(event_type) AS INT) AS g1 FROM events GROUP BY ROLLUP (event_type, CAST(date_trunc('day', ts) AS DATE))")
+@query("SELECT event_type, day, count(*) AS n, CAST(grouping(event_type) AS INT) AS g1 FROM (SELECT event_type, strftime(ts, '%Y-%m-%d') AS day FROM events) AS e GROUP BY ROLLUP (event_type, day)")
 def event_rollup(spark, sf_dir):
-    e = table(spark, sf_dir, "events").select("event_type", F.to_date("ts").alias("day"))
+    e = table(spark, sf_dir, "events").select("event_type", F.date_format("ts", "yyyy-MM-dd").alias("day"))
     return e.rollup("event_type", "day").agg(F.count("*").alias("n"), F.grouping("event_type").cast("int").alias("g1"))
 
 
-@query(f"{base('direction')} SELECT method, h, count(*) AS n FROM (SELECT 'window_regression' AS method, h FROM rows_ UNION ALL SELECT 'random' AS method, h FROM rows_) AS u GROUP BY CUBE (method, h)")
+@query(f"{base('direction')} SELECT method, coalesce(h, -1) AS h, count(*) AS n FROM (SELECT 'window_regression' AS method, h FROM rows_ UNION ALL SELECT 'random' AS method, h FROM rows_) AS u GROUP BY CUBE (method, h)")
 def method_cube(spark, sf_dir):
     s = R.ev15_walk(spark, sf_dir)
-    return P.regression_direction(s).unionByName(P.random_direction(s)).cube("method", "h").agg(F.count("*").alias("n"))
+    return P.regression_direction(s).unionByName(P.random_direction(s)).cube("method", "h").agg(F.count("*").alias("n")).select("method", F.coalesce("h", F.lit(-1)).alias("h"), "n")
 
 
 @query("SELECT series_id, t, CAST(rank() OVER w AS INT) AS rnk, CAST(ntile(4) OVER w AS INT) AS quarter, round(percent_rank() OVER w, 6) + 0.0 AS pr, round(cume_dist() OVER w, 6) + 0.0 AS cd FROM (SELECT 'conv_' || CAST(conv_id AS VARCHAR) AS series_id, turn + 1 AS t, length(text) AS x FROM conversations) AS c WINDOW w AS (PARTITION BY series_id ORDER BY x, t)")
@@ -472,10 +472,10 @@ def session_users(spark, sf_dir):
     return sessions.groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("events"))
 
 
-@query(f"WITH {O.EV15} SELECT series_id, t, round(avg(x) OVER (ORDER BY t ROWS BETWEEN 19 PRECEDING AND CURRENT ROW), 6) + 0.0 AS x FROM ev15")
+@query(f"WITH {O.EV15} SELECT series_id, t, round(avg(x) OVER (ORDER BY t ROWS BETWEEN 19 PRECEDING AND CURRENT ROW), 9) + 0.0 AS x FROM ev15")
 def sliding_mean(spark, sf_dir):
     w = Window.partitionBy("series_id").orderBy("t").rowsBetween(-19, 0)
-    return series_out(R.ev15(spark, sf_dir).withColumn("x", F.avg("x").over(w)))
+    return series_out(R.ev15(spark, sf_dir).withColumn("x", F.avg("x").over(w)), 9)
 
 
 for _f in W.ALL:

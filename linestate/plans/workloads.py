@@ -4,10 +4,12 @@ from __future__ import annotations
 
 from functools import reduce
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import hmm
+from ..functions.clusters import objective
 from ..operators import correlation as C
 from ..operators import prediction as P
 from ..operators import series as R
@@ -50,10 +52,6 @@ def w1_runtime(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def sweep(series: DataFrame, choices: list[tuple[float, float, float]], train_points: int = 2000) -> DataFrame:
     """Score, residual, entropy, lines and states of training for each (eps_r, eps_c, n_select); a task for each choice."""
-    import pandas as pd
-
-    from ..functions.clusters import objective
-
     settings = F.broadcast(series.sparkSession.createDataFrame(choices, "eps_r double, eps_c double, n_select double"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
