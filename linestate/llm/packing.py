@@ -15,8 +15,10 @@ import heapq
 import os
 import re
 import zlib
+from array import array
 from collections import defaultdict
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 from linestate import _tokenizer_assets
@@ -30,13 +32,22 @@ VOCABULARY = "word_bpe_49k.json"
 CAPACITY = 4096
 END = 2
 SLICES = 64
-REMEMBER = 400_000
+#: Words after which a worker begins anew, and characters that it encodes at once.
+REMEMBER, AT_ONCE = 700_000, 1 << 20
 #: White space as the vocabulary's normaliser knows it; no token spans it, so words are encoded one by one and remembered.
 BREAKS = re.compile("[\t-\r \x85\xa0  -     　]+")
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
+def words_of(text: str) -> list[str]:
+    """str.split() knows four separators more than the normaliser does; texts that hold them go by the pattern."""
+    return BREAKS.split(text) if any(c in text for c in "\x1c\x1d\x1e\x1f") else text.split()
+
+
 class WordEncoder:
+    """Encodes word by word and remembers words. A capitalised word, or one with a full stop or the like at its end, is put together from
+    what is known of its parts, where the vocabulary's normaliser and pattern provably take them apart in the same way (ASCII)."""
+
     def __init__(self, path: str | None = None):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
@@ -44,16 +55,41 @@ class WordEncoder:
         self.tokenizer = Tokenizer.from_file(path or _tokenizer_assets.path(VOCABULARY))
         self.known: dict[str, bytes] = {"": b""}
 
+    def ids(self, words: list[str]) -> list[bytes]:
+        return [array("I", x.ids).tobytes() for x in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
+
+    def learn(self, words: set[str]) -> None:
+        known, composed, asked = self.known, [], []
+        for word in words:
+            if word.isascii() and "<|" not in word:  # special tokens are told by case
+                core = word.lower()
+                end = core[-1] if core[-1] in ".,;:!?" and core[:-1].isalpha() else ""
+                if end or core != word:
+                    composed.append((word, core[:-1] if end else core, end))
+                    continue
+            asked.append(word)
+        more = {x for _, core, end in composed for x in (core, end) if x not in known and x not in words}
+        asked += more
+        known.update(zip(asked, self.ids(asked), strict=True))
+        # a core may itself be a new word that is composed
+        late = [core for _, core, _ in composed if core not in known]
+        if late:
+            known.update(zip(late, self.ids(late), strict=True))
+        for word, core, end in composed:
+            known[word] = known[core] + known[end]
+
+    def batch(self, texts: list[str | None]) -> list[np.ndarray]:
+        """Ids of each text without special tokens, as little-endian unsigned 32-bit numbers."""
+        split = [words_of(x or "") for x in texts]
+        if len(self.known) > REMEMBER:
+            self.known = {"": b""}
+        known = self.known
+        if new := set(chain.from_iterable(split)).difference(known):
+            self.learn(new)
+        return [np.frombuffer(b"".join(map(known.__getitem__, words)), "<u4") for words in split]
+
     def encode(self, text: str | None) -> np.ndarray:
-        """Ids without special tokens, as little-endian unsigned 32-bit numbers."""
-        words, known = BREAKS.split(text or ""), self.known
-        if new := list({w for w in words if w not in known}):
-            if len(known) + len(new) > REMEMBER:
-                self.known = known = {"": b""}
-                new = list(set(words) - {""})
-            for word, found in zip(new, self.tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-                known[word] = np.array(found.ids, "<u4").tobytes()
-        return np.frombuffer(b"".join(map(known.__getitem__, words)), "<u4")
+        return self.batch([text])[0]
 
 
 def cut(docs: DataFrame, capacity: int = CAPACITY, end: int = END, path: str | None = None) -> DataFrame:
@@ -63,12 +99,20 @@ def cut(docs: DataFrame, capacity: int = CAPACITY, end: int = END, path: str | N
         encoder, tail = WordEncoder(path), np.array([end], "<u4")
         for batch in batches:
             columns: list[list] = [[], [], [], [], []]
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("text"), strict=True):
-                ids = np.concatenate([encoder.encode(text.as_py()), tail])
-                for at in range(0, len(ids), capacity):
-                    part = ids[at : at + capacity]
-                    for column, value in zip(columns, (doc_id, at, len(part), zlib.crc32(part.tobytes()), len(ids)), strict=True):
-                        column.append(value)
+            doc_ids, texts = batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()
+            first = 0
+            while first < len(texts):
+                last, size = first, 0
+                while last < len(texts) and (last == first or size < AT_ONCE):
+                    size += len(texts[last] or "")
+                    last += 1
+                for doc_id, ids in zip(doc_ids[first:last], encoder.batch(texts[first:last]), strict=True):
+                    ids = np.concatenate([ids, tail])
+                    for at in range(0, len(ids), capacity):
+                        part = ids[at : at + capacity]
+                        for column, value in zip(columns, (doc_id, at, len(part), zlib.crc32(part), len(ids)), strict=True):
+                            column.append(value)
+                first = last
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], names=[x.split()[0] for x in PIECES.split(", ")])
 
     return docs.select("doc_id", "text").mapInArrow(run, PIECES)
