@@ -111,7 +111,8 @@ class SegmentTreeBpe:
 
 
 def encode(df: DataFrame, text: str = "text", out: str = "ids", path: str | None = None) -> DataFrame:
-    """Adds an array of ids."""
+    """Adds an array of ids (in place of a column of that name)."""
+    df = df.drop(out)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = SegmentTreeBpe(path)
@@ -123,7 +124,8 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", path: str | None
 
 
 def decode(df: DataFrame, ids: str = "ids", out: str = "bytes", path: str | None = None) -> DataFrame:
-    """Adds the bytes of an array of ids."""
+    """Adds the bytes of an array of ids (in place of a column of that name)."""
+    df = df.drop(out)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = SegmentTreeBpe(path)

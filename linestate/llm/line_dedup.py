@@ -41,14 +41,18 @@ def covered(docs: DataFrame, lines: int = LINES) -> DataFrame:
 
 
 def deduplicated(docs: DataFrame, lines: int = LINES) -> DataFrame:
-    """All rows and columns, with text rewritten and n_lines, n_removed added."""
-    cover = covered(docs, lines).select(F.col("doc_id").alias("_id"), F.col("key").alias("_key"), "covered")
-    joined = docs.withColumn("_text_key", F.xxhash64("text")).join(cover, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_text_key") == F.col("_key")), "left")
-    gone = let(numbered(F.col("text")), lambda n: F.transform("covered", lambda c: F.get(n, c)))
-    kept = let(F.split("text", "\n"), lambda x: F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size(x) - 1), gone), lambda i: F.get(x, i)), "\n"))
-    n_lines = F.size(F.filter(F.split(F.coalesce(F.col("text"), F.lit("")), "\n"), lambda x: x.rlike(HAS_WORD))).cast("long")
-    removed = F.coalesce(F.size("covered"), F.lit(0)).cast("long")
-    return joined.select(*(F.when(F.col("covered").isNotNull(), kept).otherwise(F.col("text")).alias("text") if c == "text" else F.col(c) for c in docs.columns), n_lines.alias("n_lines"), F.when(F.col("covered").isNull(), 0).otherwise(removed).alias("n_removed"))
+    """All rows and columns, with text rewritten and n_lines, n_removed added (in place of columns of these names)."""
+    cover = covered(docs.select("doc_id", "text"), lines)
+    whole = docs.select(F.struct("*").alias("row"))  # one name, so that no column of docs can clash
+    row_id, text = F.col("row.doc_id"), F.col("row.text")
+    cover = cover.select(F.col("doc_id").alias("id"), "key", "covered")
+    joined = whole.join(cover, row_id.eqNullSafe(F.col("id")) & (F.xxhash64(text) == F.col("key")), "left")
+    gone = let(numbered(text), lambda n: F.transform("covered", lambda c: F.get(n, c)))
+    kept = let(F.split(text, "\n"), lambda x: F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size(x) - 1), gone), lambda i: F.get(x, i)), "\n"))
+    n_lines = F.size(F.filter(F.split(F.coalesce(text, F.lit("")), "\n"), lambda x: x.rlike(HAS_WORD))).cast("long")
+    removed = F.when(F.col("covered").isNull(), 0).otherwise(F.size("covered")).cast("long")
+    columns = [c for c in docs.columns if c not in ("n_lines", "n_removed")]
+    return joined.select(*(F.when(F.col("covered").isNotNull(), kept).otherwise(text).alias("text") if c == "text" else F.col("row").getField(c).alias(c) for c in columns), n_lines.alias("n_lines"), removed.alias("n_removed"))
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -58,8 +62,9 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: texts without later occurrences; documents of which nothing is left go."""
-    found = deduplicated(docs)
-    return found.where((F.col("n_removed") == 0) | F.coalesce(F.col("text"), F.lit("")).rlike(HAS_WORD)).select(*docs.columns)
+    found = deduplicated(docs.select(F.struct("*").alias("row"), "doc_id", "text"))
+    kept = found.where((F.col("n_removed") == 0) | F.coalesce(F.col("text"), F.lit("")).rlike(HAS_WORD))
+    return kept.select(*(F.col("text") if c == "text" else F.col("row").getField(c).alias(c) for c in docs.columns))
 
 
 def cte(source: str, out: str) -> str:

@@ -34,6 +34,7 @@ RULES = (
     ("ellipsis_lines", "n_ellipsis_lines", "n_lines", None, 0.3),
     ("capitals", "n_capital_words", "n_words", None, 0.5),
 )
+CAPITALS, BULLET, ELLIPSIS = r"\A\p{Lu}{2,}[^\p{Ll}]*\z", r"\A[\x20\x09]*(?:[-*•+]|[0-9]{1,3}[.)])[\x20\x09]", r"(?:\.\.\.|…)[\x20\x09-\x0D]*\z"
 BASE = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
 
@@ -66,13 +67,13 @@ def repeated_words(words: Column, window: int = WINDOW) -> Column:
 
 def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     """Adds every measure the rules name."""
-    body = F.coalesce(F.col(text), F.lit(""))
+    body = F.coalesce(F.col("row").getField(text), F.lit(""))
     stop = sorted({x for w in STOP_WORDS for x in (w, w.capitalize())})
-    lines = let(F.filter(F.split(body, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")), lambda x: F.struct(F.size(x).alias("n"), (F.size(x) - F.size(F.array_distinct(x))).alias("dup"), F.size(F.filter(x, lambda y: y.rlike(r"\A[\x20\x09]*(?:[-*•+]|[0-9]{1,3}[.)])[\x20\x09]"))).alias("bullets"), F.size(F.filter(x, lambda y: y.rlike(r"(?:\.\.\.|…)[\x20\x09-\x0D]*\z"))).alias("ellipses")))
-    words = let(words_of(body), lambda w: F.struct(F.size(w).alias("n"), F.length(F.array_join(w, "")).alias("chars"), F.size(F.filter(w, lambda x: x.isin(stop))).alias("stop"), repeated_words(w).alias("repeats")))
-    found = docs.withColumn("_lines", lines).withColumn("_words", words)
-    counts = {"n_words": F.col("_words.n"), "word_chars": F.col("_words.chars"), "n_symbols": F.regexp_count(body, F.lit(r"[#*$%&|<>]")), "n_dup_lines": F.col("_lines.dup"), "n_repeat_words": F.col("_words.repeats"), "n_lines": F.col("_lines.n"), "n_stop_words": F.col("_words.stop"), "n_bullet_lines": F.col("_lines.bullets"), "n_ellipsis_lines": F.col("_lines.ellipses"), "n_capital_words": F.regexp_count(body, F.lit(r"(?<![^\x20\x09-\x0D])\p{Lu}{2,}(?!\p{Ll})"))}
-    return found.select(*(x for x in docs.columns if x not in counts), *(v.cast("long").alias(k) for k, v in counts.items()))
+    lines = let(F.filter(F.split(body, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")), lambda x: F.struct(F.size(x).alias("n"), (F.size(x) - F.size(F.array_distinct(x))).alias("dup"), F.size(F.filter(x, lambda y: y.rlike(BULLET))).alias("bullets"), F.size(F.filter(x, lambda y: y.rlike(ELLIPSIS))).alias("ellipses")))
+    words = let(words_of(body), lambda w: F.struct(F.size(w).alias("n"), F.length(F.array_join(w, "")).alias("chars"), F.size(F.filter(w, lambda x: x.isin(stop))).alias("stop"), F.size(F.filter(w, lambda x: x.rlike(CAPITALS))).alias("capitals"), repeated_words(w).alias("repeats")))
+    found = docs.select(F.struct("*").alias("row")).select("row", lines.alias("_lines"), words.alias("_words"))
+    counts = {"n_words": F.col("_words.n"), "word_chars": F.col("_words.chars"), "n_symbols": F.regexp_count(body, F.lit(r"[#*$%&|<>]")), "n_dup_lines": F.col("_lines.dup"), "n_repeat_words": F.col("_words.repeats"), "n_lines": F.col("_lines.n"), "n_stop_words": F.col("_words.stop"), "n_bullet_lines": F.col("_lines.bullets"), "n_ellipsis_lines": F.col("_lines.ellipses"), "n_capital_words": F.col("_words.capitals")}
+    return found.select(*(F.col("row").getField(x).alias(x) for x in docs.columns if x not in counts), *(v.cast("long").alias(k) for k, v in counts.items()))
 
 
 def verdict(rules: tuple = RULES) -> Column:
@@ -91,3 +92,29 @@ def base_failed() -> Column:
 def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = measures(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select("doc_id", *BASE, base_failed().alias("base_failed"), (~base_failed() & verdict()).alias("kept"))
+
+
+def sql_verdict(rules: tuple = RULES) -> str:
+    tests = []
+    for _, a, b, least, most in rules:
+        tests += [f"({b} = 0 OR {a} >= {b} * {least}::DOUBLE)"] * (least is not None) + [f"({b} = 0 OR {a} <= {b} * {most}::DOUBLE)"] * (most is not None)
+    return " AND ".join(tests)
+
+
+_stop = ", ".join(f"'{x}'" for x in sorted({x for w in STOP_WORDS for x in (w, w.capitalize())}))
+SQL = rf"""
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS text FROM documents),
+w AS (SELECT rid, doc_id, text, list_filter(regexp_split_to_array(text, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS words,
+  list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines FROM d),
+i AS (SELECT rid, unnest(words) AS x, unnest(range(1, len(words) + 1)) AS k FROM w WHERE len(words) > {WINDOW}),
+g AS (SELECT rid, k, {" || ' ' || ".join(["x"] + [f"lead(x, {j}) OVER o" for j in range(1, WINDOW)])} AS run FROM i WINDOW o AS (PARTITION BY rid ORDER BY k)),
+h AS (SELECT rid, k, count(*) OVER (PARTITION BY rid, run) AS times FROM g WHERE run IS NOT NULL),
+c AS (SELECT rid, count(DISTINCT at_) AS n_repeat_words FROM (SELECT rid, unnest(range(k, k + {WINDOW})) AS at_ FROM h WHERE times > 1) AS q GROUP BY rid),
+m AS (SELECT doc_id, len(words)::BIGINT AS n_words, length(array_to_string(words, ''))::BIGINT AS word_chars, len(regexp_extract_all(text, '[#*$%&|<>]'))::BIGINT AS n_symbols,
+  (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, coalesce(n_repeat_words, 0)::BIGINT AS n_repeat_words, len(lines) AS n_lines,
+  len(list_filter(words, lambda x: x IN ({_stop}))) AS n_stop_words, len(list_filter(words, lambda x: regexp_matches(x, '{CAPITALS}'))) AS n_capital_words,
+  len(list_filter(lines, lambda x: regexp_matches(x, '{BULLET}'))) AS n_bullet_lines, len(list_filter(lines, lambda x: regexp_matches(x, '{ELLIPSIS}'))) AS n_ellipsis_lines
+  FROM w LEFT JOIN c USING (rid)),
+b AS (SELECT *, n_words < {MIN_WORDS} OR 100 * n_repeat_words > {MAX_REPEAT_PERCENT} * n_words AS base_failed FROM m)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND {sql_verdict()} AS kept FROM b
+"""
