@@ -13,6 +13,8 @@ from .lines import MONOTONE, Prefix, Split, bottom_up, candidates
 VAR_LEN_FLOOR, VAR_SLOPE_FLOOR = 0.25, 1e-6
 #: Lines up to which clustering is quadratic; beyond it runs over micro-clusters.
 MAX_LINES = 4096
+#: Starts that the bounded search looks at together.
+VISIT = 4
 
 
 def log(p) -> np.ndarray:
@@ -40,6 +42,11 @@ class LineStateModel:
         one = lambda v, mu, var: -0.5 * ((v - mu) ** 2 / var + np.log(2 * np.pi * var))
         return one(length, self.mu_len, self.var_len) + one(slope, self.mu_slope, self.var_slope)
 
+    def emission_of(self, state: int, length, slope) -> np.ndarray:
+        """The same for one state."""
+        one = lambda v, mu, var: -0.5 * ((v - mu) ** 2 / var + np.log(2 * np.pi * var))
+        return one(length, self.mu_len[state], self.var_len[state]) + one(slope, self.mu_slope[state], self.var_slope[state])
+
     def peak(self) -> np.ndarray:
         """The largest log density of each state."""
         return -np.log(2 * np.pi * np.sqrt(self.var_len * self.var_slope))
@@ -171,15 +178,19 @@ def decode(x, model: LineStateModel, eps_r: float, cuts: list[int] | None = None
         if prune == "reach+bound":
             best, from_ = np.full(k, -np.inf), np.full(k, -1)
             into = arrive[index]
-            top = into.max(axis=1)
-            for i in np.argsort(-top, kind="stable"):
-                cost.list_scans += 1
-                if np.all(top[i] + peak <= best) or top[i] == -np.inf:
-                    break
-                value = into[i] + model.emission(length[i], slope[i])
-                cost.delta_evals += k if factored else k * k
-                gain = value > best
-                best, from_ = np.where(gain, value, best), np.where(gain, index[i], from_)
+            order = np.argsort(-into, axis=0, kind="stable")
+            for i in range(k):
+                # starts by descending way into state i, a few at a time, until none left can beat the best by even the peak density
+                for at in range(0, len(index), VISIT):
+                    part = order[at : at + VISIT, i]
+                    cost.list_scans += 1
+                    if into[part[0], i] == -np.inf or into[part[0], i] + peak[i] <= best[i]:
+                        break
+                    value = into[part, i] + model.emission_of(i, length[part], slope[part])
+                    cost.delta_evals += len(part) if factored else len(part) * k
+                    j = int(value.argmax())
+                    if value[j] > best[i]:
+                        best[i], from_[i] = value[j], index[part[j]]
         else:
             b = model.emission(length, slope)
             if factored:
