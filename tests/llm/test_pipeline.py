@@ -34,7 +34,7 @@ def test_stages_one_after_another(spark, tmp_path):
     for i, t in joined.items():
         assert (private[i] == t) == (not plain_spans(t or ""))
     packed = collections.Counter(r.doc_id for r in states[5].where("start = 0").collect())
-    assert packed == collections.Counter(private)
+    assert packed == collections.Counter(list(private))
     encoder = packing.WordEncoder()
     assert states[5].groupBy().sum("length").first()[0] == sum(len(encoder.encode(t)) + 1 for t in private.values())
 
