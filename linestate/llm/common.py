@@ -4,8 +4,10 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -39,10 +41,17 @@ def work_dir(spark: SparkSession, label: str) -> str:
     return path
 
 
-def stored(df: DataFrame, label: str) -> DataFrame:
-    """The rows written once as Parquet in the shared folder: cuts lineage, survives lost executors."""
-    path = work_dir(df.sparkSession, label)
-    df.write.parquet(path)
+def stored(df: DataFrame, label: str, batch: int = 1000) -> DataFrame:
+    """The rows written once as Parquet in the shared folder: cuts lineage, survives lost executors.
+
+    batch: rows that go to Python workers at once, which bounds their memory where rows are long."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    path, before = work_dir(df.sparkSession, label), conf.get(key, None)
+    conf.set(key, str(batch))
+    try:
+        df.write.parquet(path)
+    finally:
+        conf.set(key, before) if before else conf.unset(key)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
@@ -68,14 +77,48 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions", "200"))
 
 
-def components(edges: DataFrame, label: str, max_rounds: int = 60) -> DataFrame:
-    """(node, root): the smallest node reachable over edges (a, b), for every node that has an edge.
+#: Edges that one task contracts at once.
+LOCAL_EDGES = 1_000_000
+
+
+def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(a, b) edges of a partition -> (a, b) with b the smallest node of a's component in this partition, itself left out."""
+    parts = [np.stack([b.column("a").to_numpy(), b.column("b").to_numpy()], axis=1) for b in batches]
+    if not parts:
+        return
+    names, index = np.unique(np.concatenate(parts), return_inverse=True)
+    index, root = index.reshape(-1, 2), np.arange(len(names))
+    while True:
+        low = np.minimum(root[index[:, 0]], root[index[:, 1]])
+        new = root.copy()
+        # roots are lowered too, so that whole trees move
+        for side in (0, 1):
+            np.minimum.at(new, index[:, side], low)
+            np.minimum.at(new, root[index[:, side]], low)
+        new = new[new]
+        if (new == root).all():
+            break
+        root = new
+    a, b = names, names[root]
+    for k in range(0, len(a), 100_000):
+        part = slice(k, k + 100_000)
+        yield pa.RecordBatch.from_arrays([pa.array(a[part][a[part] != b[part]]), pa.array(b[part][a[part] != b[part]])], names=["a", "b"])
+
+
+def components(edges: DataFrame, label: str, max_rounds: int = 60, local_edges: int = LOCAL_EDGES) -> DataFrame:
+    """(node, root): the smallest node reachable over edges (a, b), for every node that has an edge to another.
 
-    Alternating large-star and small-star contraction: each round is two aggregations over the edge table, which
+    Edges are first contracted in parts of local_edges; where one part is all, that is the result. Several parts go on with
+    alternating large-star and small-star contraction: each round is two aggregations over the edge table, which
     shrinks to stars; chains contract in a logarithmic number of rounds. Hubs are pre-aggregated by min before the join.
     """
-    spark = edges.sparkSession
-    now = stored(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct(), f"{label}-edges")
+    given = stored(edges.select("a", "b").where("a <> b"), f"{label}-edges")
+    parts = max(1, -(-given.count() // local_edges))
+    now = stored((given.coalesce(1) if parts == 1 else given.repartition(parts)).mapInArrow(forest, "a long, b long"), f"{label}-forest")
+    drop_stored(given)
+    if parts == 1:
+        return now.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
+    now = stored(now.distinct(), f"{label}-edges")
     for _ in range(max_rounds):
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))

@@ -106,8 +106,8 @@ def disclosures(docs: DataFrame, base: DataFrame, support: int = SUPPORT, theta:
     of_entity = contexts.groupBy("entity").agg(F.count("*").alias("n_e"))
     pairs = contexts.select("entity", F.explode("near").alias("term")).groupBy("entity", "term").agg(F.count("*").alias("n_te")).where(F.col("n_te") >= support)
     pairs = stored(pairs.join(of_entity, "entity"), "pii-pairs")
-    wanted = small(pairs.select("term").distinct())
-    of_term = docs.where("text is not null").select(F.explode(F.array_distinct(terms(F.col("text")))).alias("term")).join(wanted, "term", "left_semi").groupBy("term").agg(F.count("*").alias("n_t"))
+    # counted for all words before they meet the candidates: a join first would give a row for each document with a common word
+    of_term = docs.where("text is not null").select(F.explode(F.array_distinct(terms(F.col("text")))).alias("term")).groupBy("term").agg(F.count("*").alias("n_t"))
     n = float(max(docs.count(), 1))
     pmi = F.log2(F.col("n_te") * n / (F.col("n_t") * F.col("n_e")))
     ic = F.log2(n / F.col("n_e"))
@@ -157,10 +157,12 @@ def redacted(text: Column, spans: Column) -> Column:
 def sanitised(docs: DataFrame, **limits) -> DataFrame:
     """All rows and columns with text redacted; texts without a span are untouched."""
     _, added = find(docs, **limits)
-    rows = keyed(docs).join(small(stored(added, "pii-added")).withColumnRenamed("_key", "_other"), F.col("_key") == F.col("_other"), "left")
-    spans = F.concat(base_spans(F.col("text")), F.coalesce("added", F.array().cast(SPANS)))
-    text = let(spans, lambda s: F.when(F.size(s) > 0, redacted(F.col("text"), s)).otherwise(F.col("text")))
-    return rows.select(*(text.alias(c) if c == "text" else F.col(c) for c in docs.columns))
+    whole = docs.select(F.struct("*").alias("row"))  # one name, so that no column of docs can clash
+    text = F.col("row.text")
+    rows = whole.join(small(stored(added, "pii-added")), F.xxhash64("row.doc_id", "row.text") == F.col("_key"), "left")
+    spans = F.concat(base_spans(text), F.coalesce("added", F.array().cast(SPANS)))
+    clean = let(spans, lambda s: F.when(F.size(s) > 0, redacted(text, s)).otherwise(text))
+    return rows.select(*(clean.alias(c) if c == "text" else F.col("row").getField(c).alias(c) for c in docs.columns))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
