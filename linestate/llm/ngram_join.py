@@ -31,7 +31,9 @@ WORDS = 5
 #: Similarity of at least 3 / 4; (x + y) // 7 differing tokens at most.
 UP, DOWN = 3, 4
 HEAVY = 64
-STAR_ROUNDS = 3
+STAR_ROUNDS = 1
+#: Members of a bucket that meet in one task.
+BLOCK = 2048
 CHUNK_BYTES = 4 << 20
 FLUSH = 1_500_000
 #: Needed-document lists up to this many rows are sent to every task; beyond it the join shuffles.
@@ -190,11 +192,12 @@ def postings(tokens: np.ndarray, band: int) -> tuple[np.ndarray, int]:
     wide = ids < U(a)
     units = int((1 + (wide & (sizes > 1))).sum())
     need = (n + min(int(EDGES[band + 1]) - 1, n * DOWN // UP)) // 7 + 1
-    found = [mix(sums + salt)]
+    # the lowest bit says how many units the signature covers, less one
+    found = [mix(sums + salt) & ~U(1) | wide.astype(U)]
     if a:
         run = np.repeat(np.arange(len(first)), sizes)
         keep = (wide & (sizes > 1))[run]
-        found.append(mix((sums[run] - values)[keep] + salt[run][keep]))
+        found.append(mix((sums[run] - values)[keep] + salt[run][keep]) | U(1))
     if units < need:
         alone = U(0xE7037ED1A0B428DB)
         empty = np.setdiff1d(np.arange(m, dtype=U), ids)
@@ -316,13 +319,15 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for k in range(0, len(pairs), 50_000):
         part = pairs[k : k + 50_000]
         yield rows_of(kind=np.full(len(part), 2, np.int32), a=part[:, 0], b=part[:, 1])
-    # buckets with the same members are one, with a count
+    # buckets with the same members are one, with the units that they cover
     big = np.flatnonzero(sizes > 2)
     if not len(big):
         return
     names = np.add.reduceat(mix(node.view(U) ^ U(0x5851F42D4C957F2D)), first)[big] + sizes[big].astype(U)
-    names, at, times = np.unique(names, return_index=True, return_counts=True)
-    for name, g, n in zip(names.view(np.int64), big[at], times, strict=True):
+    names, at, inverse = np.unique(names, return_index=True, return_inverse=True)
+    units = np.zeros(len(names), np.int64)
+    np.add.at(units, inverse, 1 + (sig[first][big] & U(1)).astype(np.int64))
+    for name, g, n in zip(names.view(np.int64), big[at], units, strict=True):
         members = node[first[g] : first[g] + sizes[g]]
         for k in range(0, len(members), 50_000):
             part = members[k : k + 50_000]
@@ -358,6 +363,66 @@ def near(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return joined.mapInArrow(run, "a long, b long")
 
 
+def across(rest: DataFrame, nodes: DataFrame, parts: int) -> DataFrame:
+    """Pairs (a, b) of members of a bucket that lie in two components and that sizes and sketches allow.
+
+    Buckets of more than BLOCK members are cut into blocks whose pairs are tasks, so no task holds a whole bucket."""
+    sizes = rest.groupBy("bucket").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    cut = rest.select("bucket", "node", "root").join(sizes, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    dealt = cut.withColumn("other", other).select(F.xxhash64("bucket", F.least("block", "other"), F.greatest("block", "other")).alias("task"), (F.col("block") <= F.col("other")).cast("int").alias("side"), (F.col("block") == F.col("other")).alias("alone"), "node", "root")
+    rows = dealt.join(nodes.select("node", "n", "sketch"), "node").repartition(parts, "task").sortWithinPartitions("task")
+
+    def pairs(group: dict[str, list]) -> list[tuple[int, int]]:
+        n, node, root = (np.array(group[k], np.int64) for k in ("n", "node", "root"))
+        alone, side = group["alone"][0], np.array(group["side"])
+        sketches = [np.frombuffer(x, np.uint8) for x in group["sketch"]]
+        lengths = np.array([len(x) for x in sketches])
+        found = []
+        for size in np.unique(lengths):
+            mine, rest = np.flatnonzero(lengths == size), np.flatnonzero((lengths == size) | (lengths == 2 * size))
+            x, y = (np.stack([folded(sketches[i], size) for i in rows]) for rows in (mine, rest))
+            for k, i in enumerate(mine):
+                fits = (root[rest] != root[i]) & ((rest > i) | (lengths[rest] > size)) & (np.minimum(n[rest], n[i]) * DOWN >= np.maximum(n[rest], n[i]) * UP)
+                if not alone:
+                    fits &= side[rest] != side[i]
+                if (some := np.flatnonzero(fits)).size:
+                    gap = np.bitwise_count(y[some] ^ x[k]).sum(axis=1, dtype=np.int64)
+                    some = rest[some[gap <= (n[rest[some]] + n[i]) // 7]]
+                    found += [(max(node[i], b), min(node[i], b)) for b in node[some]]
+        return found
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ("side", "alone", "node", "root", "n", "sketch")
+        held, task, out = {k: [] for k in names}, None, set()
+        for batch in batches:
+            tasks = batch.column("task").to_numpy()
+            columns = {k: batch.column(k).to_pylist() for k in names}
+            edges = [0, *(np.flatnonzero(tasks[1:] != tasks[:-1]) + 1).tolist(), len(tasks)]
+            for i, j in zip(edges[:-1], edges[1:], strict=True):
+                if i == j:
+                    continue
+                if tasks[i] != task and held["node"]:
+                    out.update(pairs(held))
+                    held = {k: [] for k in names}
+                task = tasks[i]
+                for k in names:
+                    held[k] += columns[k][i:j]
+            if len(out) > 100_000:
+                yield of(out)
+                out = set()
+        if held["node"]:
+            out.update(pairs(held))
+        if out:
+            yield of(out)
+
+    def of(found: set) -> pa.RecordBatch:
+        a, b = np.array(sorted(found), np.int64).T
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+
+    return rows.select("task", "side", "alone", "node", "root", "n", "sketch").mapInArrow(run, "a long, b long")
+
+
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """Pairs whose full sets are similar enough."""
 
@@ -386,21 +451,21 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     found = stored(found, "join-met")
     members = found.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("node"), F.col("c").alias("n"), F.col("d").alias("own"), F.col("e").alias("next"), F.col("x").alias("sketch"))
     nodes = stored(members.where("node is not null and sketch is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.least(F.first("own"), F.coalesce(F.first("next"), F.first("own"))).alias("spare")), "join-nodes")
-    open_buckets = stored(found.where("kind = 3").groupBy(F.col("a").alias("bucket"), F.col("b").alias("node")).agg(F.sum("c").alias("times"), F.first("d").alias("size")), "join-open")
+    open_buckets = stored(found.where("kind = 3").groupBy(F.col("a").alias("bucket"), F.col("b").alias("node")).agg(F.sum("c").alias("units"), F.first("d").alias("size")), "join-open")
     tested: list[DataFrame] = []
     links: list[DataFrame] = []
     roots = None
 
-    def test(pairs: DataFrame) -> None:
+    def test(pairs: DataFrame, near_already: bool = False) -> None:
         pairs = pairs.distinct()
         for old in tested:
             pairs = pairs.join(old, ["a", "b"], "left_anti")
         pairs = stored(pairs, "join-pairs")
         tested.append(pairs)
-        close = stored(near(pairs, nodes), "join-near")
+        close = pairs if near_already else stored(near(pairs, nodes), "join-near")
         ends = close.select(F.col("a").alias("node")).union(close.select(F.col("b").alias("node"))).distinct()
         sets = full_sets(docs, nodes.join(ends, "node", "left_semi").select("doc_id", "node"))
-        links.append(stored(verified(close, sets), "join-links"))
+        links.append(stored(verified(close, sets), "join-links", 50))
 
     def all_links() -> DataFrame:
         out = links[0]
@@ -409,36 +474,38 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
         return out
 
     def unresolved() -> DataFrame:
-        """Members of open buckets that hold more than one component, with their components."""
+        """Members of open buckets that hold more than one component, with their components.
+
+        Of a heavy bucket only members stay whose cover heavy buckets have used up, and only if they lie in two components."""
         rooted = open_buckets.join(roots.withColumnRenamed("root", "_root"), "node", "left").withColumn("root", F.coalesce("_root", "node")).drop("_root")
         mixed = rooted.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
-        return rooted.join(mixed, "bucket", "left_semi")
+        rest = stored(rooted.join(mixed, "bucket", "left_semi"), "join-mixed")
+        heavy = rest.where(F.col("size") > HEAVY)
+        lost = heavy.groupBy("node").agg(F.sum("units").alias("lost"), F.first("root").alias("root")).join(nodes.select("node", "spare"), "node")
+        short = stored(lost.where(F.col("lost") > F.col("spare")).select("node", "root"), "join-short")
+        # components stand for their members until few buckets are left
+        held = heavy.groupBy("bucket", "root").agg(F.count("*").alias("n")).join(short.select("root").distinct(), "root", "left_semi")
+        needed = held.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
+        heavy = heavy.join(needed, "bucket", "left_semi").join(short.select("node"), "node", "left_semi").select(*rest.columns)
+        return stored(rest.where(F.col("size") <= HEAVY).unionByName(heavy), "join-rest")
 
     test(found.where("kind = 2").select("a", "b"))
     roots = stored(components(all_links(), "join"), "join-roots")
+    rest = unresolved()
     for _ in range(STAR_ROUNDS):
-        rest = stored(unresolved(), "join-rest")
         big = rest.where(F.col("size") > HEAVY)
         if big.isEmpty():
             break
-        # the next hub of a large bucket: its smallest node outside the component of its smallest node
+        # the next hub of a heavy bucket: its smallest node outside the component of its smallest node
         lead = big.groupBy("bucket").agg(F.min_by("root", "node").alias("lead"))
         hub = big.join(lead, "bucket").where("root <> lead").groupBy("bucket").agg(F.min("node").alias("hub"), F.min_by("root", "node").alias("hub_root"))
-        n = sum(x.count() for x in links)
         test(big.join(hub, "bucket").where("root <> hub_root").select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b")))
-        if links[-1].isEmpty() or n == 0:
+        if links[-1].isEmpty():
             break
         roots = stored(components(all_links(), "join"), "join-roots")
-    rest = stored(unresolved(), "join-rest")
-    # what heavy buckets take from a node's cover, two units a bucket at most
-    heavy = rest.where(F.col("size") > HEAVY)
-    short = heavy.groupBy("node").agg((2 * F.sum("times")).alias("lost")).join(nodes.select("node", "spare"), "node").where(F.col("lost") > F.col("spare")).select("node")
-    rest = rest.where(F.col("size") <= HEAVY).unionByName(heavy.join(short, "node", "left_semi").select(*rest.columns))
-    left = rest.select("bucket", F.col("node").alias("a"), F.col("root").alias("ra"))
-    right = rest.select("bucket", F.col("node").alias("b"), F.col("root").alias("rb"))
-    across = left.join(right, "bucket").where("a > b and ra <> rb").select("a", "b")
+        rest = unresolved()
     if not rest.isEmpty():
-        test(across)
+        test(across(rest, nodes, parts), near_already=True)
     return members.select("doc_id", "node", "n"), stored(components(all_links(), "join"), "join-roots")
 
 
