@@ -19,6 +19,7 @@ from array import array
 from collections import defaultdict
 from collections.abc import Iterator
 from itertools import chain
+from unicodedata import is_normalized
 
 import numpy as np
 from linestate import _tokenizer_assets
@@ -33,7 +34,7 @@ CAPACITY = 4096
 END = 2
 SLICES = 64
 #: Words after which a worker begins anew, and characters that it encodes at once.
-REMEMBER, AT_ONCE = 700_000, 1 << 20
+REMEMBER, AT_ONCE = 1_000_000, 1 << 21
 #: White space as the vocabulary's normaliser knows it; no token spans it, so words are encoded one by one and remembered.
 BREAKS = re.compile("[\t-\r \x85\xa0  -     　]+")
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
@@ -46,7 +47,7 @@ def words_of(text: str) -> list[str]:
 
 class WordEncoder:
     """Encodes word by word and remembers words. A capitalised word, or one with a full stop or the like at its end, is put together from
-    what is known of its parts, where the vocabulary's normaliser and pattern provably take them apart in the same way (ASCII)."""
+    what is known of its parts, where the vocabulary's normaliser and pattern provably take them apart in the same way (ASCII, or letters before a mark)."""
 
     def __init__(self, path: str | None = None):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -67,6 +68,14 @@ class WordEncoder:
                 if end or core != word:
                     composed.append((word, core[:-1] if end else core, end))
                     continue
+            elif word[-1] in ".,;:!?" and word[:-1].isalpha():
+                # nothing composes with these marks, and letters end before them
+                core = word[:-1]
+                low = core.lower()
+                if low != core and "\u03a3" not in core and "\u0130" not in core and is_normalized("NFC", core) and is_normalized("NFC", low):
+                    core = low
+                composed.append((word, core, word[-1]))
+                continue
             asked.append(word)
         more = {x for _, core, end in composed for x in (core, end) if x not in known and x not in words}
         asked += more
