@@ -1,12 +1,16 @@
 """Operator 10: personal data. Patterns find protected entities; corpus statistics then find terms that give them away.
 
 A base span is an email, ip, card or phone; its normalised value is a protected entity. A term is a word of three letters or
-digits and more, among the three nearest on either side of a base span. Over the corpus, n(e) counts the distinct contexts of
-an entity, n(t, e) those that hold the term, n(t) the documents with the term, N all documents. From these
+digits and more. All counts are of distinct texts, so copies count once and equal signatures under different texts count each:
+n(e) texts hold the entity, n(t, e) both, n(t) the term, N is the number of distinct texts. From these
     PMI(t, e) = log2(n(t, e) N / (n(t) n(e))),   IC(e) = log2(N / n(e)):
-a term discloses e if it has `support` contexts and PMI >= theta IC (theta = 1 means that the term alone identifies e). In documents
-that hold e, such terms are generalised to their class, or removed from theta_remove on. Contexts count by content, so copies of
-a document do not make its words look revealing.
+a term discloses e if it has support and PMI >= theta IC (theta = 1 means that the term alone identifies e). It has support if
+`support` texts hold both, or if it is among the three words nearest to e on either side in `support` different contexts (which
+one text can have, however often it is copied). In documents that hold e, such terms outside base spans are generalised to their
+class, or removed from theta_remove on.
+
+Candidates are all words of the texts that hold e. Entities with the same set of texts have the same counts for every term, so
+that they are counted as one class: a list of many entities costs what one entity costs.
 
 Everything is built-in functions. Positions are code points, from the lengths of what lies between matches; possessive patterns keep
 the matcher linear. Null texts are empty; rows with the same doc_id and text get the same result; an empty table gives none.
@@ -81,7 +85,7 @@ def base_spans(text: Column) -> Column:
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    return docs.withColumn("_key", F.xxhash64("doc_id", "text"))
+    return docs.withColumn("_key", F.xxhash64("text"))
 
 
 def entity(span: Column) -> Column:
@@ -98,34 +102,64 @@ def small(df: DataFrame, limit: int = SMALL) -> DataFrame:
     return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
 
 
+def blanked(text: Column, spans: Column) -> Column:
+    """Text of the same length with spaces in place of the spans."""
+    inner = F.sort_array(F.transform(spans, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"))))
+    start = F.struct(F.lit(0).alias("end"), F.array().cast("array<string>").alias("parts"))
+
+    def step(a: Column, s: Column) -> Column:
+        end, gap = F.greatest(a["end"], s["end"]), F.greatest(s["start"] - a["end"], F.lit(0))
+        return F.struct(end.alias("end"), F.concat(a["parts"], F.array(F.substring(text, a["end"] + 1, gap), F.repeat(F.lit(" "), end - a["end"] - gap))).alias("parts"))
+
+    return F.aggregate(inner, start, step, lambda a: F.concat(F.array_join(a["parts"], ""), F.substring(text, a["end"] + 1, F.length(text))))
+
+
+def term_counts(docs: DataFrame) -> DataFrame:
+    """(term, n_t): the number of distinct texts with the term."""
+    texts = keyed(docs.where("text is not null")).groupBy("_key").agg(F.first("text").alias("text"))
+    return texts.select(F.explode(F.array_distinct(terms(F.col("text")))).alias("term")).groupBy("term").agg(F.count("*").alias("n_t"))
+
+
 def disclosures(docs: DataFrame, base: DataFrame, support: int = SUPPORT, theta: float = THETA, theta_remove: float = THETA_REMOVE) -> DataFrame:
-    """(entity, term, action) for terms that reveal an entity; counts cover the whole corpus."""
+    """(_key, terms, gone) for texts that hold entities and terms that reveal them; counts cover the whole corpus."""
     near = F.concat(F.slice(F.reverse(terms(F.col("s.left"))), 1, NEAR), F.slice(terms(F.col("s.right")), 1, NEAR))
-    contexts = base.select(F.explode("spans").alias("s")).select(entity(F.col("s")).alias("entity"), near.alias("near")).groupBy("entity", F.xxhash64("near").alias("context")).agg(F.first("near").alias("near"))
-    contexts = stored(contexts.select("entity", F.array_distinct("near").alias("near")), "pii-contexts")
-    of_entity = contexts.groupBy("entity").agg(F.count("*").alias("n_e"))
-    pairs = contexts.select("entity", F.explode("near").alias("term")).groupBy("entity", "term").agg(F.count("*").alias("n_te")).where(F.col("n_te") >= support)
-    pairs = stored(pairs.join(of_entity, "entity"), "pii-pairs")
-    # counted for all words before they meet the candidates: a join first would give a row for each document with a common word
-    of_term = docs.where("text is not null").select(F.explode(F.array_distinct(terms(F.col("text")))).alias("term")).groupBy("term").agg(F.count("*").alias("n_t"))
-    n = float(max(docs.count(), 1))
+    held = base.where(F.size("spans") > 0).dropDuplicates(["_key"]).select("_key", F.explode("spans").alias("s")).select("_key", entity(F.col("s")).alias("entity"), near.alias("near"))
+    held = stored(held, "pii-mentions")
+    places = held.select("entity", "_key").distinct()
+    same = F.xxhash64(F.count("*"), F.sum(F.col("_key").cast("decimal(38,0)")), F.bit_xor(F.xxhash64("_key")))
+    of_entity = places.groupBy("entity").agg(F.count("*").alias("n_e"), same.alias("class"))
+    contexts = held.groupBy("entity", F.xxhash64("near").alias("context")).agg(F.first("near").alias("near"))
+    beside = contexts.select("entity", F.explode(F.array_distinct("near")).alias("term")).groupBy("entity", "term").agg(F.count("*").alias("contexts")).where(F.col("contexts") >= support)
+    beside = stored(beside.select("entity", "term"), "pii-beside")
+    wanted = of_entity.join(beside.select("entity", F.lit(True).alias("beside")).distinct(), "entity", "left").where((F.col("n_e") >= support) | F.col("beside"))
+    wanted = stored(wanted, "pii-entities")
+    of_text = stored(places.join(small(wanted), "entity").groupBy("_key").agg(F.collect_set(F.struct("class", "n_e")).alias("classes")), "pii-classes")
+    beside = beside.join(wanted, "entity").select("class", "term", F.lit(True).alias("near")).distinct()
+    # counted by class and term before the terms' own counts join: words by themselves would be a row for each text
+    words = keyed(docs.where("text is not null")).join(small(of_text), "_key").dropDuplicates(["_key"]).select("classes", F.explode(F.array_distinct(terms(F.col("text")))).alias("term"))
+    pairs = words.select("term", F.explode("classes").alias("c")).groupBy("c.class", "c.n_e", "term").agg(F.count("*").alias("n_te"))
+    pairs = stored(pairs.join(beside, ["class", "term"], "left").where((F.col("n_te") >= support) | F.col("near")).drop("near"), "pii-pairs")
+    n = float(max(docs.where("text is not null").select(F.xxhash64("text")).distinct().count(), 1))
     pmi = F.log2(F.col("n_te") * n / (F.col("n_t") * F.col("n_e")))
     ic = F.log2(n / F.col("n_e"))
-    return pairs.join(of_term, "term").where((ic > 0) & (pmi >= theta * ic)).select("entity", "term", F.when(pmi >= theta_remove * ic, "remove").otherwise("generalise").alias("action"))
+    revealing = pairs.join(term_counts(docs), "term").where((ic > 0) & (pmi >= theta * ic)).select("class", "term", (pmi >= theta_remove * ic).alias("gone"))
+    revealing = stored(revealing, "pii-disclosures")
+    found = of_text.select("_key", F.explode("classes.class").alias("class")).join(small(revealing), "class")
+    return found.groupBy("_key").agg(F.collect_set("term").alias("terms"), F.collect_set(F.when(F.col("gone"), F.col("term"))).alias("gone"))
 
 
 def added_spans(docs: DataFrame, base: DataFrame, **limits) -> DataFrame:
-    """(_key, added): spans of disclosing terms, one row for each distinct document that has some."""
-    revealing = stored(disclosures(docs, base, **limits), "pii-disclosures")
-    of_doc = base.select("_key", F.explode(F.array_distinct(F.transform("spans", entity))).alias("entity")).join(small(revealing), "entity")
-    of_doc = stored(of_doc.groupBy("_key").agg(F.collect_set("term").alias("terms"), F.collect_set(F.when(F.col("action") == "remove", F.col("term"))).alias("gone")), "pii-documents")
-    affected = keyed(docs).join(small(of_doc), "_key").dropDuplicates(["_key"])
-    words = spans_of(F.col("text"), "term", TERM, lambda v: F.array_contains("terms", F.lower(v)))
+    """(_key, added): spans of disclosing terms outside base spans, one row for each distinct text that has some."""
+    of_text = stored(disclosures(docs, base, **limits), "pii-documents")
+    affected = keyed(docs).join(small(of_text), "_key").dropDuplicates(["_key"])
+    rest = let(base_spans(F.col("text")), lambda s: blanked(F.col("text"), s))
+    affected = affected.select("_key", "terms", "gone", rest.alias("rest"))
+    words = spans_of(F.col("rest"), "term", TERM, lambda v: F.array_contains("terms", F.lower(v)))
     return affected.select("_key", F.transform(words, lambda x: F.struct(F.when(F.array_contains("gone", F.lower(x["value"])), "removed").otherwise("term").alias("kind"), x["start"].alias("start"), x["end"].alias("end"), x["value"].alias("value"), x["left"].alias("left"), x["right"].alias("right"))).alias("added"))
 
 
 def find(docs: DataFrame, **limits) -> tuple[DataFrame, DataFrame]:
-    """Rows (doc_id, _key, spans) of base spans, and (_key, added)."""
+    """Rows (doc_id, _key, spans) of base spans, and (_key, added); _key stands for the text."""
     base = stored(keyed(docs.select("doc_id", "text")).select("doc_id", "_key", base_spans(F.col("text")).alias("spans")), "pii-base")
     return base, added_spans(docs.select("doc_id", "text"), base, **limits)
 
@@ -159,7 +193,7 @@ def sanitised(docs: DataFrame, **limits) -> DataFrame:
     _, added = find(docs, **limits)
     whole = docs.select(F.struct("*").alias("row"))  # one name, so that no column of docs can clash
     text = F.col("row.text")
-    rows = whole.join(small(stored(added, "pii-added")), F.xxhash64("row.doc_id", "row.text") == F.col("_key"), "left")
+    rows = whole.join(small(stored(added, "pii-added")), F.xxhash64("row.text") == F.col("_key"), "left")
     spans = F.concat(base_spans(text), F.coalesce("added", F.array().cast(SPANS)))
     clean = let(spans, lambda s: F.when(F.size(s) > 0, redacted(text, s)).otherwise(text))
     return rows.select(*(clean.alias(c) if c == "text" else F.col("row").getField(c).alias(c) for c in docs.columns))

@@ -233,6 +233,58 @@ def test_pii_disclosing_terms_and_redaction(spark):
     assert pii.sanitised(docs(spark, [])).count() == 0
 
 
+def disclosed(spark, rows, **limits):
+    table = docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows])
+    return {r.doc_id: r.text for r in pii.sanitised(table, **limits).collect()}
+
+
+def test_pii_repeated_signature(spark):
+    # the same near words everywhere: one context, many texts; the second name stands far from the address
+    gap = " ".join(f"common{j}" for j in range(40))
+    rows = [(k, f"own{k} quuxley wrote {gap} regards zorblax jim@host1.org bye now") for k in range(20)]
+    rows += [(100 + k, f"own{100 + k} wrote {gap} regards bye now") for k in range(400)]
+    clean = disclosed(spark, rows)
+    assert all("zorblax" not in clean[k] and "quuxley" not in clean[k] and f"own{k}" in clean[k] and "regards" in clean[k] for k in range(20))
+    assert all(clean[i] == t for i, t in rows[20:])
+
+
+def test_pii_copied_document(spark):
+    one = " ".join(f"talk{k} zorblax jim@host1.org goes{k} on" for k in range(3))
+    rows = [(k, one) for k in range(300)] + [(1000 + k, f"plain text number{k} on") for k in range(600)]
+    clean = disclosed(spark, rows)
+    assert all("zorblax" not in clean[k] and "talk1" in clean[k] for k in range(300))
+    assert all(clean[i] == t for i, t in rows[300:])
+
+
+def test_pii_counts_equal_plain_ones(spark):
+    rng = np.random.default_rng(9)
+    rows = [(k, " ".join([*(f"w{x}" for x in rng.zipf(1.4, 30) % 60), *(f"u{x}@host.org" for x in rng.integers(0, 12, rng.integers(0, 3)))])) for k in range(150)]
+    rows += [(200 + k, rows[k][1]) for k in range(40)] + [(300, None)]
+    texts = {t for _, t in rows if t is not None}
+    words = {t: set(re.findall(r"\w{3,}", t)) for t in texts}
+    held = {t: set(re.findall(r"u\d+@host.org", t)) for t in texts}
+    expect = collections.defaultdict(set)
+    for e in set().union(*held.values()):
+        own = [t for t in texts if e in held[t]]
+        for w in set().union(*(words[t] for t in own)):
+            both, all_ = sum(w in words[t] for t in own), sum(w in words[t] for t in texts)
+            contexts = {tuple(near) for t in own for near in near_words(t, e) if w in near}
+            if (both >= 3 or len(contexts) >= 3) and len(own) < len(texts) and np.log2(both * len(texts) / (all_ * len(own))) >= 0.5 * np.log2(len(texts) / len(own)):
+                for t in own:
+                    expect[t].add(w)
+    table = docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows])
+    base, _ = pii.find(table)
+    text_of = {r._key: r.text for r in pii.keyed(table).collect()}
+    got = {text_of[r._key]: set(r.terms) for r in pii.disclosures(table, base, theta=0.5).collect()}
+    assert got == dict(expect) and sum(map(len, got.values())) > 20
+
+
+def near_words(t, e):
+    for m in re.finditer(rf"(?<!\w){e}", t):
+        left, right = t[max(0, m.start() - 80) : m.start()], t[m.end() : m.end() + 80]
+        yield [*re.findall(r"\w{3,}", left)[::-1][:3], *re.findall(r"\w{3,}", right)[:3]]
+
+
 def test_word_encoder_equals_library():
     from linestate import _tokenizer_assets
     from tokenizers import Tokenizer
