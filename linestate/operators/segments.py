@@ -46,26 +46,30 @@ def merge_costs(segments: DataFrame) -> DataFrame:
     return priced.where("_next is not null").drop("_next")
 
 
-def bottom_up_rounds(series: DataFrame, eps_r: float, rounds: int = 64, store=None) -> DataFrame:
-    """The split of the greedy merge, all local minima at once: enlarging a neighbour never makes a merge cheaper, so a
-    pair that is a local minimum stays one until it merges. `store` cuts lineage between rounds (checkpoint by default)."""
+def bottom_up_rounds(series: DataFrame, eps_r: float, store=None) -> DataFrame:
+    """The split of the greedy merge, all local minima at once, until no pair merges: enlarging a neighbour never makes a merge
+    cheaper, so a pair that is a local minimum stays one until it merges. Of a plateau of equal costs every second pair merges,
+    from the left, as the greedy merge does it: a merge makes the next cost larger, or the costs are 0 and the whole plateau ends as
+    one line. `store` cuts lineage between rounds (checkpoint by default)."""
     store = store or (lambda df: df.checkpoint())
     w = Window.partitionBy("series_id").orderBy("t_start")
     now = store(pair_lines(series).select("series_id", "t_start", "t_end", *MOMENTS))
-    count = now.count()
-    for _ in range(rounds):
+    count, before = now.count(), None
+    while count != before:
         cost = line_from(*(F.col(m) + F.lead(m).over(w) for m in MOMENTS))[2]
-        priced = now.withColumn("cost", F.when(F.lead("t_end").over(w).isNotNull(), cost))
+        three = line_from(*(F.col(m) + F.lead(m).over(w) + F.lead(m, 2).over(w) for m in MOMENTS))[2]
+        priced = now.withColumn("cost", F.when(F.lead("t_end").over(w).isNotNull(), cost)).withColumn("three", three)
         left, right = F.lag("cost").over(w), F.lead("cost").over(w)
         # ties go to the smaller boundary
-        least = (F.col("cost") <= eps_r) & (left.isNull() | (left > F.col("cost"))) & (right.isNull() | (right >= F.col("cost")))
-        marked = priced.withColumn("joins", F.coalesce(least, F.lit(False)))
+        goes_on = (left == F.col("cost")) & ((F.col("cost") == 0) | (F.lag("three").over(w) > F.col("cost")))
+        runs = priced.withColumn("left", left).withColumn("right", right).withColumn("run", F.sum(F.when(goes_on, 0).otherwise(1)).over(w))
+        in_run = Window.partitionBy("series_id", "run").orderBy("t_start")
+        head = F.first(F.col("left").isNull() | (F.col("left") > F.col("cost"))).over(in_run)
+        least = (F.col("cost") <= eps_r) & head & (F.row_number().over(in_run) % 2 == 1) & (F.col("right").isNull() | (F.col("right") >= F.col("cost")))
+        marked = runs.withColumn("joins", F.coalesce(least, F.lit(False)))
         grouped = marked.withColumn("head", F.when(F.coalesce(F.lag("joins").over(w), F.lit(False)), F.lag("t_start").over(w)).otherwise(F.col("t_start")))
         now = store(grouped.groupBy("series_id", F.col("head").alias("t_start")).agg(F.max("t_end").alias("t_end"), *(F.sum(m).alias(m) for m in MOMENTS)))
-        after = now.count()
-        if after == count:
-            break
-        count = after
+        count, before = now.count(), count
     return described(now)
 
 

@@ -37,6 +37,22 @@ def test_rounds_equal_the_heap(waves):
     assert key(segments.bottom_up_rounds(waves, 0.01, store=stored)) == key(segments.bottom_up(waves, 0.01))
 
 
+def test_rounds_end_on_plateaus(spark):
+    rng = np.random.default_rng(2)
+    shapes = {"zeros": np.zeros(600), "steps": np.repeat(rng.integers(0, 3, 12), 40), "saw": np.tile([0.0, 1.0, 3.0, 0.0], 100), "gaps": np.concatenate([rng.normal(size=50), np.zeros(301), rng.normal(size=50)])}
+    df = spark.createDataFrame([(s, t + 1, float(v)) for s, x in shapes.items() for t, v in enumerate(x)], "series_id string, t long, x double")
+    rounds = []
+
+    def counted(df):
+        rounds.append(1)
+        return stored(df)
+
+    key = lambda df: sorted((r.series_id, r.t_start, r.t_end) for r in df.collect())
+    got = key(segments.bottom_up_rounds(df, 0.5, store=counted))
+    assert got == key(segments.bottom_up(df, 0.5)) and [r for r in got if r[0] == "zeros"] == [("zeros", 1, 600)]
+    assert len(rounds) < 30
+
+
 def test_segment_lines_agree_with_worker(waves):
     split = segments.bottom_up(waves, 0.01)
     again = segments.segments_from_cuts(waves, split.select("series_id", F.col("t_end").alias("t")))
