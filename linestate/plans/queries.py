@@ -179,6 +179,20 @@ def bottom_up_rounds(spark, sf_dir):
     return S.bottom_up_rounds(scaled_planted(spark, sf_dir).where("t <= 480"), 0.05, store=stored).select("series_id", "t_start", "t_end", "len")
 
 
+@query()
+def bottom_up_segments_whole(spark, sf_dir):
+    """The split of all points; bottom_up_segments is its first fifth, beside the SQL."""
+    return S.bottom_up(scaled_planted(spark, sf_dir), 0.05).select("series_id", "t_start", "t_end", "len")
+
+
+@query()
+def bottom_up_rounds_whole(spark, sf_dir):
+    """The split of all points; bottom_up_rounds is its first fifth, beside the SQL."""
+    from ..sources.scratch import stored
+
+    return S.bottom_up_rounds(scaled_planted(spark, sf_dir), 0.05, store=stored).select("series_id", "t_start", "t_end", "len")
+
+
 @query()
 def merge_heights(spark, sf_dir):
     return rounded(S.boundary_rank(scaled_planted(spark, sf_dir)), "height")

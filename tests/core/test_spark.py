@@ -53,6 +53,13 @@ def test_rounds_end_on_plateaus(spark):
     assert len(rounds) < 30
 
 
+def test_whole_splits_cover_the_series(spark):
+    key = lambda df: sorted((r.t_start, r.t_end) for r in df.collect())
+    got = key(plans.QUERIES["bottom_up_segments_whole"](spark, "/root/testdata/sf0.001"))
+    assert got == key(plans.QUERIES["bottom_up_rounds_whole"](spark, "/root/testdata/sf0.001"))
+    assert got[0][0] == 1 and got[-1][1] == 2400 and all(a[1] + 1 == b[0] for a, b in zip(got, got[1:], strict=False))
+
+
 def test_segment_lines_agree_with_worker(waves):
     split = segments.bottom_up(waves, 0.01)
     again = segments.segments_from_cuts(waves, split.select("series_id", F.col("t_end").alias("t")))
