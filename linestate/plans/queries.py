@@ -341,6 +341,13 @@ def pearson_pairs(spark, sf_dir):
     return rounded(rounded(C.pearson(R.od_nation(spark, sf_dir).where("series_id <= 'nation_05'"), "nation_00"), "corr"), "distance", digits=2)
 
 
+@query(f"""WITH {O.NATION}, b AS (SELECT a.series_id, a.x, c.x AS x0 FROM nation_day AS a JOIN nation_day AS c ON a.t = c.t AND c.series_id = 'nation_00' AND a.series_id <> 'nation_00')
+SELECT series_id, round(corr(x, x0), 6) + 0.0 AS corr, round(sqrt(sum(power(x - x0, 2))), 2) + 0.0 AS distance, count(*) AS n FROM b GROUP BY series_id""")
+def pearson_all_pairs(spark, sf_dir):
+    """All nations against nation 0; pearson_pairs has five of them."""
+    return rounded(rounded(C.pearson(R.od_nation(spark, sf_dir), "nation_00"), "corr"), "distance", digits=2)
+
+
 @query(f"""WITH {O.NATION}, b AS (SELECT a.series_id, g.lag, a.x, c.x AS x0 FROM nation_day AS a CROSS JOIN (SELECT unnest([0, 1, 7]) AS lag) AS g JOIN nation_day AS c ON a.t = c.t + g.lag AND c.series_id = 'nation_00' AND a.series_id <> 'nation_00')
 SELECT series_id, CAST(lag AS INT) AS lag, round(corr(x, x0), 6) + 0.0 AS corr FROM b GROUP BY series_id, lag""")
 def lagged_correlation(spark, sf_dir):

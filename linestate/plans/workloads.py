@@ -133,7 +133,8 @@ def w12_short_series(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def dtw_nations(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return C.dtw(R.normalise(R.od_nation(spark, sf_dir)).where("series_id <= 'nation_02' and t <= 300"), "nation_00")
+    """Warping distance of every nation to nation 0 over all days."""
+    return C.dtw(R.normalise(R.od_nation(spark, sf_dir)), "nation_00")
 
 
 ALL = [train_model, refine_trace, decode_planted, w1_runtime, w2_ratio, w3_eps_r, w4_eps_c, w5_trend, w6_direction, w7_values, rt_values, direct_lr_values, ar_values, w8_correlation, w12_short_series, dtw_nations]

@@ -110,6 +110,26 @@ def test_partner_has_the_least_gap(spark):
     assert got["b"] == 31.25 and got["b"] < got["c"]
 
 
+def plain_dtw(a, b, band):
+    best = {(-1, -1): 0.0}
+    for i in range(len(a)):
+        for j in range(max(0, i - band), min(len(b), i + band + 1)):
+            best[i, j] = (a[i] - b[j]) ** 2 + min(best.get(p, np.inf) for p in ((i - 1, j), (i, j - 1), (i - 1, j - 1)))
+    return best[len(a) - 1, len(b) - 1]
+
+
+def test_all_nations_over_all_days(spark):
+    folder = "/root/testdata/sf0.001"
+    days = plans.R.normalise(plans.R.od_nation(spark, folder))
+    lists = {s: np.array([r.x for r in days.where(F.col("series_id") == s).orderBy("t").collect()]) for s in ("nation_00", "nation_10")}
+    others = {r.series_id for r in days.select("series_id").distinct().collect()} - {"nation_00"}
+    got = {r.series_id: r.dtw for r in plans.QUERIES["dtw_nations"](spark, folder).collect()}
+    assert set(got) == others and len(others) > 5
+    assert np.isclose(got["nation_10"], plain_dtw(lists["nation_10"], lists["nation_00"], 10))
+    pairs = {r.series_id: r.n for r in plans.QUERIES["pearson_all_pairs"](spark, folder).collect()}
+    assert set(pairs) == others
+
+
 def test_stream_equals_replay(spark, waves, tmp_path):
     model = hmm.train(values(waves, "s0"), 0.02, 0.1).model
     rows = waves.where("series_id = 's0' and t not in (50, 51, 200)").orderBy("t").collect()
