@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 
 from helpers import WORD, corpus, docs
-from linestate.llm import byte_bpe, line_dedup, ngram_join, packing, pii, quality, sharding
+from linestate.llm import byte_bpe, line_dedup, ngram_join, packing, passages, pii, quality, sharding
 
 
 def by_id(df, key="doc_id"):
@@ -129,6 +129,39 @@ def test_line_dedup(spark):
     assert line_dedup.stage(spark, docs(spark), "").columns == docs(spark).columns
 
 
+def plain_passages(rows):
+    """rows in the operator's order: (doc_id, text); runs of 51 words that came before go."""
+    seen, out = set(), []
+    for _, t in rows:
+        spans = [m.span() for m in WORD.finditer(t)]
+        words, gone = [t[a:b] for a, b in spans], set()
+        for k in range(len(words) - 50):
+            h = tuple(words[k : k + 51])
+            if h in seen:
+                gone.update(range(k, k + 51))
+            seen.add(h)
+        out.append([w for k, w in enumerate(words) if k not in gone])
+    return out
+
+
+def test_passages_of_short_documents(spark):
+    rng = np.random.default_rng(4)
+    new = lambda n: " ".join(f"v{x}" for x in rng.integers(0, 1 << 40, n))
+    long, fifty, edge = new(432), new(50), new(51)
+    rows = [(1, long), (2, long), (3, f"{new(5)}\n{long}\n{new(7)}"), (4, f"{fifty} {new(3)}"), (5, f"{new(3)} {fifty}"), (6, f"{edge} {new(2)}\n{new(60)}"), (7, f"{new(9)}\n{edge}\n{new(4)}")]
+    rows += [(8, "same " * 200), (9, f"{new(20)} {long[1000:4000]} {new(20)}"), (10, " ".join(["loop", *new(60).split()] * 2)), (11, ""), (12, fifty), (13, fifty)]
+    base = new(2000).split()
+    rows += [(20 + k, " ".join(base[a : a + n])) for k, (a, n) in enumerate(zip(rng.integers(0, 1900, 60).tolist(), rng.integers(10, 200, 60).tolist(), strict=True))]
+    found = {r.doc_id: r for r in passages.deduplicated(docs(spark, [(i, t, *corpus()[0][2:]) for i, t in [*rows, (2, long), (90, None)]])).collect()}
+    for (i, t), left in zip(rows, plain_passages(rows), strict=True):
+        assert WORD.findall(found[i].text) == left and found[i].n_words_removed == len(WORD.findall(t)) - len(left), i
+        assert left != WORD.findall(t) or found[i].text == t
+    assert found[2].text == "" and found[90].text is None and not WORD.findall(line_dedup.deduplicated(docs(spark, [(1, "", *corpus()[0][2:])])).first().text)
+    kept = line_dedup.deduplicated(docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows[:2]])).collect()
+    assert [r.text for r in kept] == [long, long]  # what windows of three lines leave
+    assert passages.deduplicated(docs(spark, [])).count() == 0
+
+
 def shingles(t):
     w = WORD.findall((t or "").translate({c: c + 32 for c in range(65, 91)}))
     return frozenset(tuple(w[i : i + 5]) for i in range(len(w) - 4)) if len(w) >= 5 else frozenset([tuple(w)] if w else [])
