@@ -10,7 +10,7 @@ what a node has beyond its need is its spare. A node with no spare also indexes
 Postings meet by signature. Each bucket proposes (node, smallest node); proposals are pruned by parity sketches (a lower bound
 of the difference, so nothing is lost) and verified on the full sets. Buckets of three or more nodes whose members are not yet in
 one component propose further stars, then all pairs across components. A bucket of more than HEAVY nodes keeps only members whose
-spare its kind of bucket has used up: any other member meets its partners in a lighter bucket. So links are complete.
+spare its kind of bucket has used up: any other member meets its partners in a lighter bucket. So components are complete; links inside a component are not all tested.
 
 Hashes have 64 bits; equal hashes count as equal shingles and sets. Null and empty texts have an empty set and link with
 nothing (component: the own doc_id). Rows that repeat a doc_id are one node each by content; null doc_ids stay out of minima.
@@ -239,6 +239,10 @@ def rows_of(**columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(columns[k], t) if k in columns else pa.nulls(n, t) for k, t in zip(NAMES, KINDS, strict=True)], names=NAMES)
 
 
+def node_of(tokens: np.ndarray) -> int | None:
+    return int(mix(mix(tokens).sum(dtype=U, keepdims=True) + U(len(tokens))).view(np.int64)[0]) if len(tokens) else None
+
+
 def extract(buckets: int):
     """documents -> rows of kinds 0 and 1."""
 
@@ -263,7 +267,7 @@ def extract(buckets: int):
                 seen = set()
                 for doc_id, tokens in zip(ids[i:j], shingle_sets(data, offsets), strict=True):
                     n = len(tokens)
-                    node = int(mix(mix(tokens).sum(dtype=U, keepdims=True) + U(n)).view(np.int64)[0]) if n else None
+                    node = node_of(tokens)
                     spares, where = [None, None], bands_of(n)
                     for k, band in enumerate(where):
                         sigs, spares[k] = postings(tokens, band)
@@ -335,17 +339,19 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(node, tokens) for the documents (doc_id, node) wanted."""
+    """(node, tokens) for the nodes (doc_id, node) wanted. A doc_id, or none, may stand for several texts: each text names its own node."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            nodes = batch.column("node").to_numpy()
-            for i, j, data, offsets in texts_of(batch.column("text")):
-                sets = [x.tobytes() for x in shingle_sets(data, offsets)]
-                yield pa.RecordBatch.from_arrays([pa.array(nodes[i:j]), pa.array(sets, pa.binary())], names=["node", "tokens"])
-
-    side = F.broadcast(wanted) if wanted.count() <= SMALL else wanted
-    return docs.select("doc_id", "text").join(side, "doc_id").select("node", "text").mapInArrow(run, "node long, tokens binary").dropDuplicates(["node"])
+            for _, _, data, offsets in texts_of(batch.column("text")):
+                sets = list(shingle_sets(data, offsets))
+                yield pa.RecordBatch.from_arrays([pa.array([node_of(x) for x in sets], pa.int64()), pa.array([x.tobytes() for x in sets], pa.binary())], names=["node", "tokens"])
+
+    few = wanted.count() <= SMALL
+    ids = wanted.select(F.col("doc_id").alias("id")).distinct()
+    texts = docs.select("doc_id", "text").join(F.broadcast(ids) if few else ids, F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
+    nodes = wanted.select("node")
+    return texts.select("text").mapInArrow(run, "node long, tokens binary").join(F.broadcast(nodes) if few else nodes, "node", "left_semi").dropDuplicates(["node"])
 
 
 def near(pairs: DataFrame, nodes: DataFrame) -> DataFrame:

@@ -211,6 +211,17 @@ def test_ngram_join_empty_and_stage(spark):
     assert 12 not in ids and 13 not in ids and 0 in ids and ids.count(None) == 2
 
 
+def test_ngram_join_repeated_and_null_ids(spark):
+    text = lambda name, skip=(), more=(): " ".join([*(f"{name}{k}" for k in range(100) if k not in skip), *more])
+    rows = [(7, text(f"a{k}_")) for k in range(12)] + [(20 + k, text(f"a{k}_", more=["end"])) for k in range(12)]
+    # a text without an id between two that only it joins
+    for k in range(6):
+        rows += [(40 + k, text(f"b{k}_", skip=range(15))), (None, text(f"b{k}_")), (50 + k, text(f"b{k}_", skip=range(85, 100)))]
+    found = ngram_join.grouped(docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows])).collect()
+    assert {r.component_id for r in found if r.doc_id is not None} == {7, *range(40, 46)}
+    assert collections.Counter((r.doc_id, r.n_shingles, r.component_id) for r in found) == plain_components(rows)
+
+
 def test_postings_find_every_close_pair():
     rng = np.random.default_rng(3)
     u = lambda n: rng.integers(0, 1 << 63, n, dtype=np.int64).astype(np.uint64)
