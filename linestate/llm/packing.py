@@ -12,6 +12,7 @@ Null texts are empty (one token, the end id); repeated rows are packed like any
 from __future__ import annotations
 
 import heapq
+import json
 import os
 import re
 import zlib
@@ -24,20 +25,29 @@ from unicodedata import is_normalized
 import numpy as np
 from linestate import _tokenizer_assets
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .byte_bpe import slabs
 from .common import stored, table
+from .merges import Merges, looked_up
 
 VOCABULARY = "word_bpe_49k.json"
 CAPACITY = 4096
 END = 2
 SLICES = 64
-#: Words after which a worker begins anew, and characters that it encodes at once.
-REMEMBER, AT_ONCE = 1_000_000, 1 << 21
+#: Bytes of words that a worker remembers before it begins anew, and characters that it encodes at once.
+REMEMBER_BYTES, AT_ONCE = 96 << 20, 1 << 20
+#: What a dictionary entry takes beside the characters and ids, and the length up to which words are remembered.
+ENTRY, LONGEST = 200, 64
+#: The vocabulary's split of lower-case text, for ASCII and in general.
+ASCII_PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+").findall
+LATIN_PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+").findall
 #: White space as the vocabulary's normaliser knows it; no token spans it, so words are encoded one by one and remembered.
 BREAKS = re.compile("[\t-\r \x85\xa0  -     　]+")
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
+NAMES = [x.split()[0] for x in PIECES.split(", ")]
 
 
 def words_of(text: str) -> list[str]:
@@ -45,85 +55,141 @@ def words_of(text: str) -> list[str]:
     return BREAKS.split(text) if any(c in text for c in "\x1c\x1d\x1e\x1f") else text.split()
 
 
+def vocabulary(path: str | None = None) -> dict:
+    """What a worker needs to encode, of fixed size: the library's own file, and its merges as arrays of ids."""
+    with open(path or _tokenizer_assets.path(VOCABULARY), encoding="utf-8") as f:
+        whole = f.read()
+    model = json.loads(whole)["model"]
+    ids, suffix = model["vocab"], model["end_of_word_suffix"]
+    # the printable stand-ins of bytes: those that print stand for themselves, the others for the code points from 256 on
+    printed = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    stands = {b: chr(b) for b in printed} | {b: chr(256 + k) for k, b in enumerate(x for x in range(256) if x not in set(printed))}
+    inner, last = (np.array([ids.get(stands[b] + end, -1) for b in range(256)], np.int64) for end in ("", suffix))
+    pairs = np.array([(ids[a], ids[b], ids[a + b]) for a, b in model["merges"]], np.int64)
+    return {"file": whole, "inner": inner, "last": last, "pairs": pairs}
+
+
 class WordEncoder:
-    """Encodes word by word and remembers words. A capitalised word, or one with a full stop or the like at its end, is put together from
-    what is known of its parts, where the vocabulary's normaliser and pattern provably take them apart in the same way (ASCII, or letters before a mark)."""
+    """Encodes word by word and remembers words. Words of plain Latin letters, digits and marks, where the vocabulary's normaliser is
+    lower case and its split is provably the one below, are merged here, many at once; all others go to the library."""
 
-    def __init__(self, path: str | None = None):
+    def __init__(self, path: str | None = None, held: dict | None = None):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        self.tokenizer = Tokenizer.from_file(path or _tokenizer_assets.path(VOCABULARY))
+        held = held or vocabulary(path)
+        self.file, self.tokenizer = held["file"], None
+        self.inner, self.last = held["inner"], held["last"]
+        left, right, product = held["pairs"].T
+        self.merges = Merges(left, right, np.arange(len(left)), product)
+        self.whole = bool((self.inner >= 0).all() and (self.last >= 0).all())
         self.known: dict[str, bytes] = {"": b""}
+        self.held = 0
 
-    def ids(self, words: list[str]) -> list[bytes]:
+    def by_library(self, words: list[str]) -> list[bytes]:
+        if self.tokenizer is None:
+            from tokenizers import Tokenizer
+
+            self.tokenizer = Tokenizer.from_str(self.file)
         return [array("I", x.ids).tobytes() for x in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
 
-    def learn(self, words: set[str]) -> None:
-        known, composed, asked = self.known, [], []
-        for word in words:
-            if word.isascii() and "<|" not in word:  # special tokens are told by case
-                core = word.lower()
-                end = core[-1] if core[-1] in ".,;:!?" and core[:-1].isalpha() else ""
-                if end or core != word:
-                    composed.append((word, core[:-1] if end else core, end))
-                    continue
-            elif word[-1] in ".,;:!?" and word[:-1].isalpha():
-                # nothing composes with these marks, and letters end before them
-                core = word[:-1]
-                low = core.lower()
-                if low != core and "\u03a3" not in core and "\u0130" not in core and is_normalized("NFC", core) and is_normalized("NFC", low):
-                    core = low
-                composed.append((word, core, word[-1]))
-                continue
-            asked.append(word)
-        more = {x for _, core, end in composed for x in (core, end) if x not in known and x not in words}
-        asked += more
-        known.update(zip(asked, self.ids(asked), strict=True))
-        # a core may itself be a new word that is composed
-        late = [core for _, core, _ in composed if core not in known]
-        if late:
-            known.update(zip(late, self.ids(late), strict=True))
-        for word, core, end in composed:
-            known[word] = known[core] + known[end]
-
-    def batch(self, texts: list[str | None]) -> list[np.ndarray]:
-        """Ids of each text without special tokens, as little-endian unsigned 32-bit numbers."""
-        split = [words_of(x or "") for x in texts]
-        if len(self.known) > REMEMBER:
-            self.known = {"": b""}
-        known = self.known
-        if new := set(chain.from_iterable(split)).difference(known):
-            self.learn(new)
-        return [np.frombuffer(b"".join(map(known.__getitem__, words)), "<u4") for words in split]
+    def merged(self, pieces: list[str]) -> list[bytes]:
+        """Ids of pieces that the split made."""
+        data = [x.encode() for x in pieces]
+        sizes = np.fromiter(map(len, data), np.int64, len(data))
+        letters = np.frombuffer(b"".join(data), np.uint8)
+        symbols = self.inner[letters]
+        ends = np.cumsum(sizes) - 1
+        symbols[ends] = self.last[letters[ends]]
+        ids, left = self.merges.merge(symbols, sizes)
+        packed, stops = ids.astype("<u4").tobytes(), (4 * np.cumsum(left)).tolist()
+        return [packed[p:q] for p, q in zip([0, *stops], stops, strict=False)]
+
+    def learn(self, words: list[str]) -> None:
+        known, mine, cut, other = self.known, [], [], []
+        plain = [x for x in words if x.isalpha() and x.isascii()] if self.whole else []
+        lows = list(map(str.lower, plain))
+        for word in words if not plain else (x for x in words if not (x.isalpha() and x.isascii())):
+            # special tokens are told by case
+            if not self.whole or "<|" in word or not word.isprintable():
+                other.append(word)
+            elif word.isascii():
+                mine.append(word)
+                cut.append(ASCII_PIECES(word.lower()))
+            elif max(word) < "\u0250" and "\u0130" not in word and is_normalized("NFC", word):
+                mine.append(word)
+                cut.append(LATIN_PIECES(word.lower()))
+            else:
+                other.append(word)
+        # a known word of lower-case letters is a piece as well
+        pieces = list({*lows, *chain.from_iterable(cut)}.difference(known))
+        ids = dict(zip(pieces, self.merged(pieces), strict=True)) if pieces else {}
+        of = lambda x: ids.get(x) or known[x]
+        found = [of(x) for x in lows] + [of(own[0]) if len(own) == 1 else b"".join(map(of, own)) for own in cut]
+        if other:
+            found += self.by_library(other)
+        known.update(zip([*plain, *mine, *other], found, strict=True))
+        self.held += ENTRY * len(words) + sum(map(len, words)) + sum(map(len, found))
+
+    def encoded(self, parts: list[str]) -> list[bytes]:
+        """Ids of parts that begin and end between words, as little-endian unsigned 32-bit numbers."""
+        if self.held > REMEMBER_BYTES:
+            self.known, self.held = {"": b""}, 0
+        out, new = looked_up(self.known, [words_of(x) for x in parts], self.learn)
+        for word in new:
+            if len(word) > LONGEST:
+                self.held -= ENTRY + len(word) + len(self.known.pop(word))
+        return out
+
+    def batches(self, texts: list[str | None]) -> Iterator[tuple[int, bytes]]:
+        """(row, ids) in order of rows; a long text comes in several parts, an empty one in one."""
+        rows, parts, size = [], [], 0
+        for row, text in enumerate(texts):
+            for part in slabs(text or "", AT_ONCE):
+                if parts and size + len(part) > AT_ONCE:
+                    yield from zip(rows, self.encoded(parts), strict=True)
+                    rows, parts, size = [], [], 0
+                rows.append(row)
+                parts.append(part)
+                size += len(part)
+        yield from zip(rows, self.encoded(parts), strict=True)
 
     def encode(self, text: str | None) -> np.ndarray:
-        return self.batch([text])[0]
+        return np.frombuffer(b"".join(x for _, x in self.batches([text])), "<u4")
+
+
+def pieces_of(rows: Iterator[tuple[int, bytes]], doc_ids: list, capacity: int, end: int) -> Iterator[tuple[int | None, int, int, int, int]]:
+    """(doc_id, start, length, ids_crc32, doc_tokens) of the pieces of each row, whose parts come one after another."""
+
+    def cut(row: int, parts: list[bytes]) -> Iterator[tuple[int | None, int, int, int, int]]:
+        whole = memoryview(b"".join([*parts, end.to_bytes(4, "little")]))
+        for at in range(0, len(whole), 4 * capacity):
+            part = whole[at : at + 4 * capacity]
+            yield doc_ids[row], at // 4, len(part) // 4, zlib.crc32(part), len(whole) // 4
+
+    now, parts = None, []
+    for row, packed in rows:
+        if row != now and now is not None:
+            yield from cut(now, parts)
+            parts = []
+        now = row
+        parts.append(packed)
+    if now is not None:
+        yield from cut(now, parts)
 
 
 def cut(docs: DataFrame, capacity: int = CAPACITY, end: int = END, path: str | None = None) -> DataFrame:
     """Pieces of at most `capacity` ids, with checksums."""
 
+    shared = docs.sparkSession.sparkContext.broadcast({"vocabulary": vocabulary(path)})  # of fixed size; what a worker builds from it lives with its copy
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, tail = WordEncoder(path), np.array([end], "<u4")
+        held = shared.value
+        if "encoder" not in held:
+            held["encoder"] = WordEncoder(held=held["vocabulary"])
+        encoder = held["encoder"]
         for batch in batches:
-            columns: list[list] = [[], [], [], [], []]
-            doc_ids, texts = batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()
-            first = 0
-            while first < len(texts):
-                last, size = first, 0
-                while last < len(texts) and (last == first or size < AT_ONCE):
-                    size += len(texts[last] or "")
-                    last += 1
-                for doc_id, ids in zip(doc_ids[first:last], encoder.batch(texts[first:last]), strict=True):
-                    ids = np.concatenate([ids, tail])
-                    for at in range(0, len(ids), capacity):
-                        part = ids[at : at + capacity]
-                        for column, value in zip(columns, (doc_id, at, len(part), zlib.crc32(part), len(ids)), strict=True):
-                            column.append(value)
-                first = last
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], names=[x.split()[0] for x in PIECES.split(", ")])
-
+            rows = list(pieces_of(encoder.batches(batch.column("text").to_pylist()), batch.column("doc_id").to_pylist(), capacity, end))
+            columns = zip(*rows, strict=True) if rows else [[]] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], names=NAMES)
     return docs.select("doc_id", "text").mapInArrow(run, PIECES)
 
 
