@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -21,15 +20,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors see: spark.checkpoint.dir, or a temporary one where none is set (tests)."""
+    """The folder all executors see: spark.checkpoint.dir, or the one set by setCheckpointDir. Never a folder of this machine alone."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         context = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = context.get() if context.isDefined() else None
+    if not found and spark.sparkContext.master.startswith("local"):
+        # driver and executors are one process: a folder beside the tables
+        found = spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_scratch"
     if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="linestate-shared-")
-        spark.sparkContext.setCheckpointDir(found)
-    return found if "://" in found else f"file://{found}"
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    return found if ":/" in found else f"file://{found}"
 
 
 def work_dir(spark: SparkSession, label: str) -> str:
@@ -105,12 +106,13 @@ def forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(a[part][a[part] != b[part]]), pa.array(b[part][a[part] != b[part]])], names=["a", "b"])
 
 
-def components(edges: DataFrame, label: str, max_rounds: int = 60, local_edges: int = LOCAL_EDGES) -> DataFrame:
+def components(edges: DataFrame, label: str, max_rounds: int = 200, local_edges: int = LOCAL_EDGES) -> DataFrame:
     """(node, root): the smallest node reachable over edges (a, b), for every node that has an edge to another.
 
     Edges are first contracted in parts of local_edges; where one part is all, that is the result. Several parts go on with
     alternating large-star and small-star contraction: each round is two aggregations over the edge table, which
-    shrinks to stars; chains contract in a logarithmic number of rounds. Hubs are pre-aggregated by min before the join.
+    shrinks to stars; chains contract in a logarithmic number of rounds. Hubs are pre-aggregated by min before the join. Raises if
+    max_rounds are not enough, for half-contracted components would pass for whole ones.
     """
     given = stored(edges.select("a", "b").where("a <> b"), f"{label}-edges")
     parts = max(1, -(-given.count() // local_edges))
@@ -131,5 +133,7 @@ def components(edges: DataFrame, label: str, max_rounds: int = 60, local_edges:
         now = new
         if before == after:
             break
+    else:
+        raise RuntimeError(f"components of {label} have not settled in {max_rounds} rounds")
     roots = now.groupBy("a").agg(F.min("b").alias("root"))
     return roots.select(F.col("a").alias("node"), "root").unionByName(roots.select(F.col("root").alias("node"), "root").distinct())

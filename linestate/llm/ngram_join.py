@@ -9,8 +9,9 @@ what a node has beyond its need is its spare. A node with no spare also indexes
 
 Postings meet by signature. Each bucket proposes (node, smallest node); proposals are pruned by parity sketches (a lower bound
 of the difference, so nothing is lost) and verified on the full sets. Buckets of three or more nodes whose members are not yet in
-one component propose further stars, then all pairs across components. A bucket of more than HEAVY nodes keeps only members whose
-spare its kind of bucket has used up: any other member meets its partners in a lighter bucket. So components are complete; links inside a component are not all tested.
+one component then propose all pairs across components. A bucket of more than HEAVY nodes proposes further stars before that, and
+keeps only members whose spare its kind of bucket has used up: any other member meets its partners in a lighter bucket. So
+components are complete; links inside a component are not all tested.
 
 Hashes have 64 bits; equal hashes count as equal shingles and sets. Null and empty texts have an empty set and link with
 nothing (component: the own doc_id). Rows that repeat a doc_id are one node each by content; null doc_ids stay out of minima.
@@ -22,20 +23,21 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+import xxhash
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import components, drop_stored, partitions, stored, table
+from .common import components, partitions, stored, table
 
 WORDS = 5
 #: Similarity of at least 3 / 4; (x + y) // 7 differing tokens at most.
 UP, DOWN = 3, 4
-HEAVY = 64
+#: Members of a bucket that meet in one task; a bucket of more is heavy: stars first, then only members without spare cover.
+BLOCK = HEAVY = 2048
 STAR_ROUNDS = 1
-#: Members of a bucket that meet in one task.
-BLOCK = 2048
 CHUNK_BYTES = 4 << 20
-FLUSH = 1_500_000
+#: Postings that an extracting task holds, and rows of them that go to a worker at once (a row has a bucket's share of a flush).
+FLUSH, ROWS_AT_ONCE = 500_000, 100
 #: Needed-document lists up to this many rows are sent to every task; beyond it the join shuffles.
 SMALL = 500_000
 
@@ -228,10 +230,10 @@ def differ(a: bytes, b: bytes) -> int:
     return int(np.bitwise_count(folded(x, size) ^ folded(y, size)).sum())
 
 
-#: kind 0: a document (doc_id, node, size, spare in its bands, sketch); 1: postings for a bucket; 2: a proposed pair; 3: a member of an open bucket.
-ROWS = "kind int, bucket int, a long, b long, c long, d int, e int, x binary, y binary"
+#: kind 0: a document (doc_id, node, size, spare in its bands, sketch, hash of the text); 1: postings for a bucket; 2: a proposed pair; 3: a member of an open bucket.
+ROWS = "kind int, bucket int, a long, b long, c long, d int, e int, x binary, y binary, f long"
 NAMES = [r.split()[0] for r in ROWS.split(", ")]
-KINDS = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
+KINDS = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int64()]
 
 
 def rows_of(**columns) -> pa.RecordBatch:
@@ -243,6 +245,12 @@ def node_of(tokens: np.ndarray) -> int | None:
     return int(mix(mix(tokens).sum(dtype=U, keepdims=True) + U(len(tokens))).view(np.int64)[0]) if len(tokens) else None
 
 
+def text_key(data: np.ndarray) -> int:
+    """What F.xxhash64 gives for the text."""
+    found = xxhash.xxh64_intdigest(data.tobytes(), seed=42)
+    return found - (1 << 64) if found >> 63 else found
+
+
 def extract(buckets: int):
     """documents -> rows of kinds 0 and 1."""
 
@@ -263,9 +271,9 @@ def extract(buckets: int):
         for batch in batches:
             ids = batch.column("doc_id").to_pylist()
             for i, j, data, offsets in texts_of(batch.column("text")):
-                columns: list[list] = [[] for _ in range(6)]
+                columns: list[list] = [[] for _ in range(7)]
                 seen = set()
-                for doc_id, tokens in zip(ids[i:j], shingle_sets(data, offsets), strict=True):
+                for doc_id, tokens, p, q in zip(ids[i:j], shingle_sets(data, offsets), offsets[:-1], offsets[1:], strict=True):
                     n = len(tokens)
                     node = node_of(tokens)
                     spares, where = [None, None], bands_of(n)
@@ -275,13 +283,13 @@ def extract(buckets: int):
                             held.append((sigs, node))
                             count += len(sigs)
                     seen.add(node)
-                    for column, value in zip(columns, (doc_id, node, n, *spares, sketch_of(tokens).tobytes() if where else None), strict=True):
+                    for column, value in zip(columns, (doc_id, node, n, *spares, sketch_of(tokens).tobytes() if where else None, text_key(data[p:q])), strict=True):
                         column.append(value)
                     if count >= FLUSH:
                         yield flush()
                         held, count = [], 0
-                a, b, c, d, e, x = columns
-                yield rows_of(kind=[0] * len(a), bucket=[(v or 0) % buckets for v in b], a=a, b=b, c=c, d=d, e=e, x=x)
+                a, b, c, d, e, x, f = columns
+                yield rows_of(kind=[0] * len(a), bucket=[(v or 0) % buckets for v in b], a=a, b=b, c=c, d=d, e=e, x=x, f=f)
         if held:
             yield flush()
 
@@ -373,7 +381,7 @@ def across(rest: DataFrame, nodes: DataFrame, parts: int) -> DataFrame:
     """Pairs (a, b) of members of a bucket that lie in two components and that sizes and sketches allow.
 
     Buckets of more than BLOCK members are cut into blocks whose pairs are tasks, so no task holds a whole bucket."""
-    sizes = rest.groupBy("bucket").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    sizes = rest.groupBy("bucket").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket", "blocks")
     cut = rest.select("bucket", "node", "root").join(sizes, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
     dealt = cut.withColumn("other", other).select(F.xxhash64("bucket", F.least("block", "other"), F.greatest("block", "other")).alias("task"), (F.col("block") <= F.col("other")).cast("int").alias("side"), (F.col("block") == F.col("other")).alias("alone"), "node", "root")
@@ -449,13 +457,13 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, node, n) for every row, and (node, root) for every node with a link."""
+    """(doc_id, node, n, key) for every row, key being the hash of its text, and (node, root) for every node with a link."""
     spark = docs.sparkSession
     docs = docs.select("doc_id", "text")
     parts = partitions(spark)
     found = docs.mapInArrow(extract(4 * parts), ROWS).repartition(parts, "bucket").mapInArrow(meet, ROWS)
-    found = stored(found, "join-met")
-    members = found.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("node"), F.col("c").alias("n"), F.col("d").alias("own"), F.col("e").alias("next"), F.col("x").alias("sketch"))
+    found = stored(found, "join-met", ROWS_AT_ONCE)
+    members = found.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("node"), F.col("c").alias("n"), F.col("d").alias("own"), F.col("e").alias("next"), F.col("x").alias("sketch"), F.col("f").alias("key"))
     nodes = stored(members.where("node is not null and sketch is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.least(F.first("own"), F.coalesce(F.first("next"), F.first("own"))).alias("spare")), "join-nodes")
     open_buckets = stored(found.where("kind = 3").groupBy(F.col("a").alias("bucket"), F.col("b").alias("node")).agg(F.sum("c").alias("units"), F.first("d").alias("size")), "join-open")
     tested: list[DataFrame] = []
@@ -479,55 +487,68 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
             out = out.unionByName(x)
         return out
 
-    def unresolved() -> DataFrame:
-        """Members of open buckets that hold more than one component, with their components.
+    def rooted(buckets: DataFrame) -> DataFrame:
+        return buckets.join(roots.withColumnRenamed("root", "_root"), "node", "left").withColumn("root", F.coalesce("_root", "node")).drop("_root")
 
-        Of a heavy bucket only members stay whose cover heavy buckets have used up, and only if they lie in two components."""
-        rooted = open_buckets.join(roots.withColumnRenamed("root", "_root"), "node", "left").withColumn("root", F.coalesce("_root", "node")).drop("_root")
-        mixed = rooted.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
-        rest = stored(rooted.join(mixed, "bucket", "left_semi"), "join-mixed")
-        heavy = rest.where(F.col("size") > HEAVY)
+    def heavy_rest() -> DataFrame:
+        """Of heavy buckets that hold more than one component the members whose cover heavy buckets have used up, if they lie in two."""
+        heavy = rooted(open_buckets.where(F.col("size") > HEAVY))
+        mixed = heavy.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
+        heavy = stored(heavy.join(mixed, "bucket", "left_semi"), "join-mixed")
         lost = heavy.groupBy("node").agg(F.sum("units").alias("lost"), F.first("root").alias("root")).join(nodes.select("node", "spare"), "node")
         short = stored(lost.where(F.col("lost") > F.col("spare")).select("node", "root"), "join-short")
         # components stand for their members until few buckets are left
         held = heavy.groupBy("bucket", "root").agg(F.count("*").alias("n")).join(short.select("root").distinct(), "root", "left_semi")
         needed = held.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
-        heavy = heavy.join(needed, "bucket", "left_semi").join(short.select("node"), "node", "left_semi").select(*rest.columns)
-        return stored(rest.where(F.col("size") <= HEAVY).unionByName(heavy), "join-rest")
+        return stored(heavy.join(needed, "bucket", "left_semi").join(short.select("node"), "node", "left_semi").select(*heavy.columns), "join-heavy")
 
     test(found.where("kind = 2").select("a", "b"))
     roots = stored(components(all_links(), "join"), "join-roots")
-    rest = unresolved()
-    for _ in range(STAR_ROUNDS):
-        big = rest.where(F.col("size") > HEAVY)
-        if big.isEmpty():
-            break
-        # the next hub of a heavy bucket: its smallest node outside the component of its smallest node
-        lead = big.groupBy("bucket").agg(F.min_by("root", "node").alias("lead"))
-        hub = big.join(lead, "bucket").where("root <> lead").groupBy("bucket").agg(F.min("node").alias("hub"), F.min_by("root", "node").alias("hub_root"))
-        test(big.join(hub, "bucket").where("root <> hub_root").select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b")))
-        if links[-1].isEmpty():
-            break
-        roots = stored(components(all_links(), "join"), "join-roots")
-        rest = unresolved()
-    if not rest.isEmpty():
-        test(across(rest, nodes, parts), near_already=True)
-    return members.select("doc_id", "node", "n"), stored(components(all_links(), "join"), "join-roots")
+    rest = open_buckets.where(F.col("size") <= HEAVY)
+    if open_buckets.where(F.col("size") > HEAVY).isEmpty():
+        rest = rooted(rest)
+    else:
+        for _ in range(STAR_ROUNDS):
+            big = heavy_rest()
+            # the next hub of a heavy bucket: its smallest node outside the component of its smallest node
+            lead = big.groupBy("bucket").agg(F.min_by("root", "node").alias("lead"))
+            hub = big.join(lead, "bucket").where("root <> lead").groupBy("bucket").agg(F.min("node").alias("hub"), F.min_by("root", "node").alias("hub_root"))
+            test(big.join(hub, "bucket").where("root <> hub_root").select(F.greatest("node", "hub").alias("a"), F.least("node", "hub").alias("b")))
+            if links[-1].isEmpty():
+                break
+            roots = stored(components(all_links(), "join"), "join-roots")
+        big = heavy_rest()
+        rest = rooted(rest).unionByName(big.select(*rooted(rest).columns))
+    test(across(rest, nodes, parts), near_already=True)
+    return members.select("doc_id", "node", "n", "key"), stored(components(all_links(), "join"), "join-roots")
 
 
 def op3_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return grouped(table(spark, sf_dir, "documents"))
+    return grouped(table(spark, sf_dir, "documents")).drop("node")
 
 
 def grouped(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_shingles, component_id) for every row."""
+    """(doc_id, n_shingles, component_id, node) for every row; node stands for the row's shingle set."""
     members, roots = join(docs)
-    rooted = members.join(roots, "node", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "node").alias("root"))
+    rooted = members.join(roots, "node", "left").select("doc_id", "node", F.col("n").alias("n_shingles"), F.coalesce("root", "node").alias("root"))
     lowest = rooted.where("root is not null").groupBy("root").agg(F.min("doc_id").alias("low"))
-    return rooted.join(lowest, "root", "left").select("doc_id", "n_shingles", F.coalesce("low", "doc_id").alias("component_id"))
+    return rooted.join(lowest, "root", "left").select("doc_id", "n_shingles", F.coalesce("low", "doc_id").alias("component_id"), "node")
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each component the document with the smallest doc_id stays; without a doc_id nothing is dropped."""
-    keep = grouped(docs).where(F.col("component_id") != F.col("doc_id")).select("doc_id").distinct()
-    return docs.join(keep, "doc_id", "left_anti")
+    """Pipeline stage: of each component one document stays, that with the smallest (doc_id, node). Rows are told by doc_id and text, so
+    that another text under the same doc_id stays; of rows that repeat the kept document's shingles under its doc_id one stays. Rows
+    without words and rows without a doc_id stay."""
+    members, roots = join(docs)
+    sets = members.where("node is not null and doc_id is not null").join(roots, "node", "left").select("doc_id", "key", "node", F.coalesce("root", "node").alias("root"))
+    place = F.struct("doc_id", "node")
+    several = sets.groupBy("root").agg(F.min(place).alias("keep"), F.count("*").alias("n")).where("n > 1").drop("n")
+    texts = sets.join(several, "root").groupBy("doc_id", "node", "key").agg(F.first("keep").alias("keep"), F.count("*").alias("n"))
+    same = F.count("*").over(Window.partitionBy("doc_id", "node")) + F.max("n").over(Window.partitionBy("doc_id", "node"))
+    texts = texts.withColumn("again", same > 2).withColumn("stays", place == F.col("keep"))
+    marked = stored(texts.where("again or not stays").select(F.col("doc_id").alias("_id"), F.col("key").alias("_key"), F.col("node").alias("_node"), "stays"), "join-marked")
+    whole = docs.select(F.struct("*").alias("row"))  # one name, so that no column of docs can clash
+    joined = whole.join(marked, (F.col("row.doc_id") == F.col("_id")) & (F.xxhash64("row.text") == F.col("_key")), "left")
+    single = joined.where("stays").groupBy("_id", "_node").agg(F.min_by("row", "_key").alias("row")).select("row")
+    kept = joined.where("stays is null").select("row").unionByName(single)
+    return kept.select(*(F.col("row").getField(c).alias(c) for c in docs.columns))

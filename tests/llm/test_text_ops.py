@@ -7,7 +7,7 @@ import zlib
 import numpy as np
 import pytest
 
-from helpers import WORD, corpus, docs
+from helpers import WORD, corpus, docs, prose
 from linestate.llm import byte_bpe, line_dedup, ngram_join, packing, passages, pii, quality, sharding
 
 
@@ -339,3 +339,42 @@ def test_word_encoder_equals_library():
         assert encoder.encode(text).tolist() == tokenizer.encode(text, add_special_tokens=False).ids, text
 
 
+
+
+def test_ngram_stage_tells_rows_by_text(spark):
+    text = lambda name: " ".join(f"{name}{k}" for k in range(60))
+    rows = [(1, text("a")), (2, text("a")), (2, text("b")), (2, text("b")), (3, text("b") + " more"), (None, text("a")), (4, text("c")), (4, text("c").upper()), (5, ""), (5, "")]
+    table = docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows])
+    kept = collections.Counter((r.doc_id, r.text) for r in ngram_join.stage(spark, table, "").collect())
+    # the copy under 2 goes, the other text under 2 stays once; without an id nothing goes
+    assert {k: n for k, n in kept.items() if k[0] != 4} == {(1, text("a")): 1, (2, text("b")): 1, (None, text("a")): 1, (5, ""): 2}
+    assert sum(n for k, n in kept.items() if k[0] == 4) == 1
+
+
+def test_digests_equal_library_hashes(spark):
+    from linestate import _tokenizer_assets
+    import tiktoken
+
+    ranks = byte_bpe.load_ranks(_tokenizer_assets.path(byte_bpe.RANKS))
+    library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    sha = lambda b: hashlib.sha256(b).hexdigest()
+    long = prose(7, 3000) + "  \n\n" + "q" * 3000 + " \t x" * 500
+    rows = [*corpus(), (600, long, *corpus()[0][2:])]
+    expect = collections.Counter()
+    for i, t, *_ in rows:
+        ids = library.encode_ordinary(t or "")
+        expect[i, len(ids), sha(",".join(map(str, ids)).encode()), sha((t or "").encode())] += 1
+    assert collections.Counter(tuple(r) for r in byte_bpe.digests(docs(spark, rows)).collect()) == expect
+    parts = byte_bpe.slabs(long, 100)
+    assert "".join(parts) == long
+
+
+def test_merges_side_by_side_and_alone_agree():
+    bpe = byte_bpe.SegmentTreeBpe()
+    rng = np.random.default_rng(11)
+    pieces = [bytes(rng.choice(np.frombuffer(b"abcdeinthgros ", np.uint8), n)) for n in rng.integers(2, 64, 400)]
+    for piece, ids in zip(pieces, bpe.merged(pieces), strict=True):
+        found = np.frombuffer(ids, "<u4").tolist()
+        assert b"".join(bpe.tokens[i] for i in found) == piece
+        if piece not in bpe.ranks:
+            assert bpe.merges.alone(bpe.single[np.frombuffer(piece, np.uint8)].tolist()) == found
