@@ -28,12 +28,14 @@ STOP_WORDS = (
 RULES = (
     ("word_length", "word_chars", "n_words", 2.0, 16.0),
     ("symbols", "n_symbols", "n_words", None, 0.3),
-    ("stop_words", "n_stop_words", "n_words", 0.02, None),
+    ("stop_words", "n_stop_words", "n_latin_words", 0.02, None),
     ("repeated_lines", "n_dup_lines", "n_lines", None, 0.3),
     ("bullet_lines", "n_bullet_lines", "n_lines", None, 0.9),
     ("ellipsis_lines", "n_ellipsis_lines", "n_lines", None, 0.3),
     ("capitals", "n_capital_words", "n_words", None, 0.5),
 )
+#: Words that begin below this code point are those that the stop words, all Latin, are a share of: other scripts are not held to them.
+LATIN = 0x250
 CAPITALS, BULLET, ELLIPSIS = r"\A\p{Lu}{2,}[^\p{Ll}]*\z", r"\A[\x20\x09]*(?:[-*•+]|[0-9]{1,3}[.)])[\x20\x09]", r"(?:\.\.\.|…)[\x20\x09-\x0D]*\z"
 BASE = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
@@ -70,9 +72,9 @@ def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     body = F.coalesce(F.col("row").getField(text), F.lit(""))
     stop = sorted({x for w in STOP_WORDS for x in (w, w.capitalize())})
     lines = let(F.filter(F.split(body, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")), lambda x: F.struct(F.size(x).alias("n"), (F.size(x) - F.size(F.array_distinct(x))).alias("dup"), F.size(F.filter(x, lambda y: y.rlike(BULLET))).alias("bullets"), F.size(F.filter(x, lambda y: y.rlike(ELLIPSIS))).alias("ellipses")))
-    words = let(words_of(body), lambda w: F.struct(F.size(w).alias("n"), F.length(F.array_join(w, "")).alias("chars"), F.size(F.filter(w, lambda x: x.isin(stop))).alias("stop"), F.size(F.filter(w, lambda x: x.rlike(CAPITALS))).alias("capitals"), repeated_words(w).alias("repeats")))
+    words = let(words_of(body), lambda w: F.struct(F.size(w).alias("n"), F.length(F.array_join(w, "")).alias("chars"), F.size(F.filter(w, lambda x: x.isin(stop))).alias("stop"), F.size(F.filter(w, lambda x: F.ascii(x) < LATIN)).alias("latin"), F.size(F.filter(w, lambda x: x.rlike(CAPITALS))).alias("capitals"), repeated_words(w).alias("repeats")))
     found = docs.select(F.struct("*").alias("row")).select("row", lines.alias("_lines"), words.alias("_words"))
-    counts = {"n_words": F.col("_words.n"), "word_chars": F.col("_words.chars"), "n_symbols": F.regexp_count(body, F.lit(r"[#*$%&|<>]")), "n_dup_lines": F.col("_lines.dup"), "n_repeat_words": F.col("_words.repeats"), "n_lines": F.col("_lines.n"), "n_stop_words": F.col("_words.stop"), "n_bullet_lines": F.col("_lines.bullets"), "n_ellipsis_lines": F.col("_lines.ellipses"), "n_capital_words": F.col("_words.capitals")}
+    counts = {"n_words": F.col("_words.n"), "word_chars": F.col("_words.chars"), "n_symbols": F.regexp_count(body, F.lit(r"[#*$%&|<>]")), "n_dup_lines": F.col("_lines.dup"), "n_repeat_words": F.col("_words.repeats"), "n_lines": F.col("_lines.n"), "n_stop_words": F.col("_words.stop"), "n_latin_words": F.col("_words.latin"), "n_bullet_lines": F.col("_lines.bullets"), "n_ellipsis_lines": F.col("_lines.ellipses"), "n_capital_words": F.col("_words.capitals")}
     return found.select(*(F.col("row").getField(x).alias(x) for x in docs.columns if x not in counts), *(v.cast("long").alias(k) for k, v in counts.items()))
 
 
@@ -112,7 +114,7 @@ h AS (SELECT rid, k, count(*) OVER (PARTITION BY rid, run) AS times FROM g WHERE
 c AS (SELECT rid, count(DISTINCT at_) AS n_repeat_words FROM (SELECT rid, unnest(range(k, k + {WINDOW})) AS at_ FROM h WHERE times > 1) AS q GROUP BY rid),
 m AS (SELECT doc_id, len(words)::BIGINT AS n_words, length(array_to_string(words, ''))::BIGINT AS word_chars, len(regexp_extract_all(text, '[#*$%&|<>]'))::BIGINT AS n_symbols,
   (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, coalesce(n_repeat_words, 0)::BIGINT AS n_repeat_words, len(lines) AS n_lines,
-  len(list_filter(words, lambda x: x IN ({_stop}))) AS n_stop_words, len(list_filter(words, lambda x: regexp_matches(x, '{CAPITALS}'))) AS n_capital_words,
+  len(list_filter(words, lambda x: x IN ({_stop}))) AS n_stop_words, len(list_filter(words, lambda x: unicode(x) < {LATIN})) AS n_latin_words, len(list_filter(words, lambda x: regexp_matches(x, '{CAPITALS}'))) AS n_capital_words,
   len(list_filter(lines, lambda x: regexp_matches(x, '{BULLET}'))) AS n_bullet_lines, len(list_filter(lines, lambda x: regexp_matches(x, '{ELLIPSIS}'))) AS n_ellipsis_lines
   FROM w LEFT JOIN c USING (rid)),
 b AS (SELECT *, n_words < {MIN_WORDS} OR 100 * n_repeat_words > {MAX_REPEAT_PERCENT} * n_words AS base_failed FROM m)

@@ -18,6 +18,13 @@ def by_id(df, key="doc_id"):
     return out
 
 
+def test_quality_keeps_other_scripts(spark):
+    clean = " ".join(["обычный текст о погоде и дороге который никто раньше не видел здесь", *(f"слово{k}" for k in range(30))])
+    latin = " ".join(f"zzword{k}x" for k in range(40))
+    found = quality.measures(docs(spark, [(1, clean, *corpus()[0][2:]), (2, latin, *corpus()[0][2:])]))
+    assert {r.doc_id: r.ok for r in found.select("doc_id", (~quality.base_failed() & quality.verdict()).alias("ok")).collect()} == {1: True, 2: False}
+
+
 def test_quality_measures(spark):
     found = quality.measures(docs(spark)).collect()
     assert len(found) == len(corpus())
@@ -109,11 +116,13 @@ def plain_line_dedup(rows):
         lines = t.split("\n")
         full = [k for k, x in enumerate(lines) if WORD.search(x)]
         gone = set()
-        for k in range(len(full) - 2):
-            h = tuple(lines[full[k + j]] for j in range(3))
-            if h in seen:
-                gone.update(full[k : k + 3])
-            seen.add(h)
+        for k in range(len(full)):
+            for span in (1, 2, 3):
+                h = tuple(lines[f] for f in full[k : k + span])
+                if len(h) == span and (span == 3 or sum(len(WORD.findall(x)) for x in h) > 50):
+                    if h in seen:
+                        gone.update(full[k : k + span])
+                    seen.add(h)
         out[i] = "\n".join(x for k, x in enumerate(lines) if k not in gone)
     return out
 
@@ -129,6 +138,16 @@ def test_line_dedup(spark):
     assert line_dedup.stage(spark, docs(spark), "").columns == docs(spark).columns
 
 
+def test_line_dedup_finds_long_passages_of_few_lines(spark):
+    rng = np.random.default_rng(8)
+    new = lambda n: " ".join(f"v{x}" for x in rng.integers(0, 1 << 40, n))
+    one, a, b, short = new(51), new(30), new(21), new(50)
+    rows = [(1, f"{new(4)}\n{one}\n{new(5)}"), (2, f"{new(4)}\n{one}"), (3, one), (4, f"{a}\n{b}\n{new(3)}"), (5, f"{new(3)}\n{a}\n \n{b}"), (6, short), (7, short), (8, f"{a}\n{new(3)}\n{b}")]
+    found = {r.doc_id: r for r in line_dedup.deduplicated(docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows])).collect()}
+    assert {i: r.text for i, r in found.items()} == plain_line_dedup(rows)
+    assert [found[i].n_removed for i in range(1, 9)] == [0, 1, 1, 0, 2, 0, 0, 0]
+
+
 def plain_passages(rows):
     """rows in the operator's order: (doc_id, text); runs of 51 words that came before go."""
     seen, out = set(), []
@@ -157,8 +176,8 @@ def test_passages_of_short_documents(spark):
         assert WORD.findall(found[i].text) == left and found[i].n_words_removed == len(WORD.findall(t)) - len(left), i
         assert left != WORD.findall(t) or found[i].text == t
     assert found[2].text == "" and found[90].text is None and not WORD.findall(line_dedup.deduplicated(docs(spark, [(1, "", *corpus()[0][2:])])).first().text)
-    kept = line_dedup.deduplicated(docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows[:2]])).collect()
-    assert [r.text for r in kept] == [long, long]  # what windows of three lines leave
+    kept = line_dedup.deduplicated(docs(spark, [(i, t, *corpus()[0][2:]) for i, t in [(1, long), (2, f"{new(1)} {long}")]])).collect()
+    assert all(long in r.text for r in kept)  # what windows of whole lines leave
     assert passages.deduplicated(docs(spark, [])).count() == 0
 
 
@@ -277,6 +296,18 @@ def test_pii_disclosing_terms_and_redaction(spark):
     assert pii.sanitised(docs(spark, [])).count() == 0
 
 
+def test_pii_secrets_and_ladder(spark):
+    hexed = "9233a8ecf7c5b09fe5949719b6b82bc439e9329b"
+    rows = [(1, f'set token = "{hexed}" here'), (2, f"raw {hexed.upper()} end"), (3, "API_KEY: abcd1234efgh and password=hunter2hunter2"), (4, "token of thanks, keyhole, " + "w" * 60 + " " + "1" * 40), (5, None), (6, "")]
+    table = docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows])
+    clean = {r.doc_id: r.text for r in pii.sanitised(table).collect()}
+    assert clean == {1: 'set token = "<SECRET>" here', 2: "raw <SECRET> end", 3: "API_KEY: <SECRET> and password=<SECRET>", 4: rows[3][1], 5: None, 6: ""}
+    base, _ = pii.find(table)
+    assert all(not r.spans for r in base.collect())
+    forms = spark.createDataFrame([("1234",), ("a1b",), ("Zed",), ("zed",)], "t string")
+    assert [r[0] for r in forms.select(pii.form(forms["t"])).collect()] == ["number", "code", "name", "word"]
+
+
 def disclosed(spark, rows, **limits):
     table = docs(spark, [(i, t, *corpus()[0][2:]) for i, t in rows])
     return {r.doc_id: r.text for r in pii.sanitised(table, **limits).collect()}
