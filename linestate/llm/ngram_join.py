@@ -9,7 +9,8 @@ what a node has beyond its need is its spare. A node with no spare also indexes
 
 Postings meet by signature. Each bucket proposes (node, smallest node); proposals are pruned by parity sketches (a lower bound
 of the difference, so nothing is lost) and verified on the full sets. Buckets of three or more nodes whose members are not yet in
-one component then propose all pairs across components. A bucket of more than HEAVY nodes proposes further stars before that, and
+one component then propose pairs across components: first the nearest of each component, then all. For this, buckets with the same
+smallest node are united, so that copies which share many signatures meet once. A bucket of more than HEAVY nodes proposes further stars before that, and
 keeps only members whose spare its kind of bucket has used up: any other member meets its partners in a lighter bucket. So
 components are complete; links inside a component are not all tested.
 
@@ -35,6 +36,8 @@ UP, DOWN = 3, 4
 #: Members of a bucket that meet in one task; a bucket of more is heavy: stars first, then only members without spare cover.
 BLOCK = HEAVY = 2048
 STAR_ROUNDS = 1
+#: Rounds in which each component of a bucket proposes its nearest pair, before all pairs across components are proposed.
+NEAREST_ROUNDS = 2
 CHUNK_BYTES = 4 << 20
 #: Postings that an extracting task holds, and rows of them that go to a worker at once (a row has a bucket's share of a flush).
 FLUSH, ROWS_AT_ONCE = 500_000, 100
@@ -230,7 +233,7 @@ def differ(a: bytes, b: bytes) -> int:
     return int(np.bitwise_count(folded(x, size) ^ folded(y, size)).sum())
 
 
-#: kind 0: a document (doc_id, node, size, spare in its bands, sketch, hash of the text); 1: postings for a bucket; 2: a proposed pair; 3: a member of an open bucket.
+#: kind 0: a document (doc_id, node, size, spare in its bands, sketch, hash of the text); 1: postings for a bucket; 2: a proposed pair; 3: a member of an open bucket (bucket, node, units, size, smallest node).
 ROWS = "kind int, bucket int, a long, b long, c long, d int, e int, x binary, y binary, f long"
 NAMES = [r.split()[0] for r in ROWS.split(", ")]
 KINDS = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int64()]
@@ -343,7 +346,7 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         members = node[first[g] : first[g] + sizes[g]]
         for k in range(0, len(members), 50_000):
             part = members[k : k + 50_000]
-            yield rows_of(kind=np.full(len(part), 3, np.int32), a=np.full(len(part), name), b=part, c=np.full(len(part), n), d=np.full(len(part), len(members), np.int32))
+            yield rows_of(kind=np.full(len(part), 3, np.int32), a=np.full(len(part), name), b=part, c=np.full(len(part), n), d=np.full(len(part), len(members), np.int32), f=np.full(len(part), members[0]))
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -377,22 +380,25 @@ def near(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return joined.mapInArrow(run, "a long, b long")
 
 
-def across(rest: DataFrame, nodes: DataFrame, parts: int) -> DataFrame:
-    """Pairs (a, b) of members of a bucket that lie in two components and that sizes and sketches allow.
+def across(rest: DataFrame, nodes: DataFrame, parts: int, nearest: bool = False) -> DataFrame:
+    """Pairs (a, b) of members of a bucket that lie in two components and that sizes and sketches allow; if nearest, only the one of
+    least sketch distance out of each component, which unites most of them with few pairs before all are asked for.
 
-    Buckets of more than BLOCK members are cut into blocks whose pairs are tasks, so no task holds a whole bucket."""
+    Buckets of more than BLOCK members are cut into blocks whose pairs are tasks, so no task holds a whole bucket. A member carries the
+    list of its buckets (never longer than its own signatures), so that a pair comes out of the smallest that it shares only."""
+    lists = rest.groupBy("node").agg(F.collect_list("bucket").alias("held"))
     sizes = rest.groupBy("bucket").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket", "blocks")
     cut = rest.select("bucket", "node", "root").join(sizes, "bucket").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    dealt = cut.withColumn("other", other).select(F.xxhash64("bucket", F.least("block", "other"), F.greatest("block", "other")).alias("task"), (F.col("block") <= F.col("other")).cast("int").alias("side"), (F.col("block") == F.col("other")).alias("alone"), "node", "root")
-    rows = dealt.join(nodes.select("node", "n", "sketch"), "node").repartition(parts, "task").sortWithinPartitions("task")
+    dealt = cut.withColumn("other", other).select(F.xxhash64("bucket", F.least("block", "other"), F.greatest("block", "other")).alias("task"), (F.col("block") <= F.col("other")).cast("int").alias("side"), (F.col("block") == F.col("other")).alias("alone"), "node", "root", "bucket")
+    rows = dealt.join(nodes.select("node", "n", "sketch").join(lists, "node"), "node").repartition(parts, "task").sortWithinPartitions("task")
 
     def pairs(group: dict[str, list]) -> list[tuple[int, int]]:
         n, node, root = (np.array(group[k], np.int64) for k in ("n", "node", "root"))
         alone, side = group["alone"][0], np.array(group["side"])
-        sketches = [np.frombuffer(x, np.uint8) for x in group["sketch"]]
+        sketches, held, here = [np.frombuffer(x, np.uint8) for x in group["sketch"]], [set(x) for x in group["held"]], group["bucket"][0]
         lengths = np.array([len(x) for x in sketches])
-        found = []
+        found, best = [], {}
         for size in np.unique(lengths):
             mine, rest = np.flatnonzero(lengths == size), np.flatnonzero((lengths == size) | (lengths == 2 * size))
             x, y = (np.stack([folded(sketches[i], size) for i in rows]) for rows in (mine, rest))
@@ -402,12 +408,21 @@ def across(rest: DataFrame, nodes: DataFrame, parts: int) -> DataFrame:
                     fits &= side[rest] != side[i]
                 if (some := np.flatnonzero(fits)).size:
                     gap = np.bitwise_count(y[some] ^ x[k]).sum(axis=1, dtype=np.int64)
-                    some = rest[some[gap <= (n[rest[some]] + n[i]) // 7]]
-                    found += [(max(node[i], b), min(node[i], b)) for b in node[some]]
-        return found
+                    close = gap <= (n[rest[some]] + n[i]) // 7
+                    some, gap = rest[some[close]], gap[close]
+                    if not nearest:
+                        found += [(max(node[i], node[j]), min(node[i], node[j])) for j in some.tolist() if min(held[i] & held[j]) == here]
+                    elif len(some):
+                        # ties by node, so that all buckets choose alike
+                        for j, g in zip(some.tolist(), gap.tolist(), strict=True):
+                            pair = (g, max(node[i], node[j]), min(node[i], node[j]))
+                            for r in (root[i], root[j]):
+                                if r not in best or pair < best[r]:
+                                    best[r] = pair
+        return list({(a, b) for _, a, b in best.values()}) if nearest else found
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ("side", "alone", "node", "root", "n", "sketch")
+        names = ("side", "alone", "node", "root", "n", "sketch", "held", "bucket")
         held, task, out = {k: [] for k in names}, None, set()
         for batch in batches:
             tasks = batch.column("task").to_numpy()
@@ -434,7 +449,7 @@ def across(rest: DataFrame, nodes: DataFrame, parts: int) -> DataFrame:
         a, b = np.array(sorted(found), np.int64).T
         return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
 
-    return rows.select("task", "side", "alone", "node", "root", "n", "sketch").mapInArrow(run, "a long, b long")
+    return rows.select("task", "side", "alone", "node", "root", "n", "sketch", "held", "bucket").mapInArrow(run, "a long, b long")
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -465,7 +480,7 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     found = stored(found, "join-met", ROWS_AT_ONCE)
     members = found.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("node"), F.col("c").alias("n"), F.col("d").alias("own"), F.col("e").alias("next"), F.col("x").alias("sketch"), F.col("f").alias("key"))
     nodes = stored(members.where("node is not null and sketch is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.least(F.first("own"), F.coalesce(F.first("next"), F.first("own"))).alias("spare")), "join-nodes")
-    open_buckets = stored(found.where("kind = 3").groupBy(F.col("a").alias("bucket"), F.col("b").alias("node")).agg(F.sum("c").alias("units"), F.first("d").alias("size")), "join-open")
+    open_buckets = stored(found.where("kind = 3").groupBy(F.col("a").alias("bucket"), F.col("b").alias("node")).agg(F.sum("c").alias("units"), F.first("d").alias("size"), F.first("f").alias("low")), "join-open")
     tested: list[DataFrame] = []
     links: list[DataFrame] = []
     roots = None
@@ -504,7 +519,8 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
 
     test(found.where("kind = 2").select("a", "b"))
     roots = stored(components(all_links(), "join"), "join-roots")
-    rest = open_buckets.where(F.col("size") <= HEAVY)
+    # buckets with the same smallest node are one from here on: each member once, not once for each signature it shares with that node
+    rest = open_buckets.where(F.col("size") <= HEAVY).select(F.col("low").alias("bucket"), "node").distinct()
     if open_buckets.where(F.col("size") > HEAVY).isEmpty():
         rest = rooted(rest)
     else:
@@ -518,7 +534,14 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
                 break
             roots = stored(components(all_links(), "join"), "join-roots")
         big = heavy_rest()
-        rest = rooted(rest).unionByName(big.select(*rooted(rest).columns))
+        rest = rooted(rest).select("bucket", "node", "root").unionByName(big.select("bucket", "node", "root"))
+    rest = stored(rest, "join-rest")
+    for _ in range(NEAREST_ROUNDS):
+        test(across(rest, nodes, parts, nearest=True), near_already=True)
+        if links[-1].isEmpty():
+            break
+        roots = stored(components(all_links(), "join"), "join-roots")
+        rest = stored(rooted(rest.drop("root")), "join-rest")
     test(across(rest, nodes, parts), near_already=True)
     return members.select("doc_id", "node", "n", "key"), stored(components(all_links(), "join"), "join-roots")
 
