@@ -30,15 +30,15 @@ def successor_counts(states: np.ndarray, k: int | None = None) -> np.ndarray:
     return out
 
 
-def objective(lengths: np.ndarray, slopes: np.ndarray, states: np.ndarray, alpha: float) -> tuple[float, float, float]:
-    """(R, I, F): mean spread, mean successor entropy, both weighted by cluster size, and alpha R + (1 - alpha) I."""
+def objective(lengths: np.ndarray, slopes: np.ndarray, states: np.ndarray, alpha: float, normalised: bool = False) -> tuple[float, float, float]:
+    """(R, I, F): the sum of spread times cluster size (its mean over lines if normalised), the mean successor entropy, and alpha R + (1 - alpha) I."""
     states = np.asarray(states, int)
     follow, m = successor_counts(states), len(states)
     r = i = 0.0
     for s in np.unique(states):
         mine = states == s
         n = int(mine.sum())
-        r += n / m * float(spread(n, lengths[mine].sum(), (lengths[mine] ** 2).sum(), slopes[mine].sum(), (slopes[mine] ** 2).sum()))
+        r += (n / m if normalised else n) * float(spread(n, lengths[mine].sum(), (lengths[mine] ** 2).sum(), slopes[mine].sum(), (slopes[mine] ** 2).sum()))
         i += n / m * entropy(follow[s])
     return r, i, alpha * r + (1 - alpha) * i
 

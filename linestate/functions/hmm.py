@@ -11,7 +11,7 @@ from .clusters import greedy, greedy_micro, renumbered, successor_counts
 from .lines import MONOTONE, Prefix, Split, bottom_up, candidates
 
 VAR_LEN_FLOOR, VAR_SLOPE_FLOOR = 0.25, 1e-6
-#: Lines up to which clustering is quadratic; beyond it runs over micro-clusters.
+#: Lines up to which clustering is over single lines (quadratic); beyond, only if asked for, over micro-clusters.
 MAX_LINES = 4096
 #: Starts that the bounded search looks at together.
 VISIT = 4
@@ -132,8 +132,9 @@ class Decoded:
         return bool(self.cuts)
 
 
-def decode(x, model: LineStateModel, eps_r: float, cuts: list[int] | None = None, prune: str = "reach", factored: bool = True, prior: str = "trained", err: str = "sse", lossy: bool = False) -> Decoded:
+def decode(x, model: LineStateModel, eps_r: float, cuts: list[int] | None = None, prune: str = "reach", factored: bool = True, prior: str = "trained", err: str = "sse", lossy: bool = False, last_state: int | None = None) -> Decoded:
     """Best cuts and states together. `cuts` limits where segments may end (all points if None); the series' end is always one.
+    last_state: the state that the last segment must have, if any.
 
     prune: 'none' tries every start, 'reach' stops at the first start whose line breaks the bound (exact for monotone errors; for others
     only if `lossy`), 'reach+bound' visits starts by descending score and stops when no state can gain."""
@@ -208,9 +209,10 @@ def decode(x, model: LineStateModel, eps_r: float, cuts: list[int] | None = None
         way = best[:, None] + a
         arrive[e + 1], origin[e + 1] = way.max(axis=0), way.argmax(axis=0)
     cost.seconds = time.perf_counter() - began
-    out = Decoded([], np.zeros(0, int), float(delta[-1].max()) if len(ends) else -np.inf, cost, ends, delta, np.where(back >= 0, starts[back], -1))
+    final = (int(delta[-1].argmax()) if last_state is None else last_state) if len(ends) else -1
+    out = Decoded([], np.zeros(0, int), float(delta[-1, final]) if len(ends) else -np.inf, cost, ends, delta, np.where(back >= 0, starts[back], -1))
     if len(ends) and out.log_score > -np.inf:
-        e, state, found, path = len(ends) - 1, int(delta[-1].argmax()), [], []
+        e, state, found, path = len(ends) - 1, final, [], []
         while True:
             found.append(int(ends[e]))
             path.append(state)
@@ -222,24 +224,43 @@ def decode(x, model: LineStateModel, eps_r: float, cuts: list[int] | None = None
     return out
 
 
+def entered(model: LineStateModel, before: int | None, prior: str = "trained") -> LineStateModel:
+    """The model as a chunk sees it: its first segment follows state `before`, or begins the series."""
+    first = np.exp(model.prior(prior)) if before is None else model.trans[before]
+    return LineStateModel(model.mu_len, model.var_len, model.mu_slope, model.var_slope, model.trans, first, model.freq)
+
+
 def seam_matrix(x, model: LineStateModel, eps_r: float, first: bool, prior: str = "trained") -> np.ndarray:
     """Best log score of a chunk with forced seams from each state before it (or from the start) to each last state."""
-    rows = []
-    a = log(model.trans)
-    for j in range(1 if first else model.k):
-        forced = LineStateModel(model.mu_len, model.var_len, model.mu_slope, model.var_slope, model.trans, np.exp(model.prior(prior)) if first else np.exp(a[j]), model.freq)
-        rows.append(decode(x, forced, eps_r).delta[-1])
-    return np.array(rows)
-
-
-def decode_chunked(x, model: LineStateModel, eps_r: float, seams: list[int], prior: str = "trained") -> float:
-    """Score with segments forced to end at the seams: a max-plus product of chunk matrices."""
-    best, p = None, 0
-    for q in [*seams, len(x)]:
-        m = seam_matrix(x[p:q], model, eps_r, p == 0, prior)
-        best = m[0] if best is None else (best[:, None] + m).max(axis=0)
-        p = q
-    return float(best.max())
+    return np.array([decode(x, entered(model, None if first else j, prior), eps_r).delta[-1] for j in range(1 if first else model.k)])
+
+
+def seam_states(matrices: list[np.ndarray]) -> tuple[list[int], float]:
+    """The last state of each chunk on the best way through all chunks (none if there is no way), and its score."""
+    best, back = matrices[0][0], []
+    for m in matrices[1:]:
+        way = best[:, None] + m
+        back.append(way.argmax(axis=0))
+        best = way.max(axis=0)
+    if best.max() == -np.inf:
+        return [], float("-inf")
+    path = [int(best.argmax())]
+    for row in reversed(back):
+        path.append(int(row[path[-1]]))
+    return path[::-1], float(best.max())
+
+
+def decode_chunked(x, model: LineStateModel, eps_r: float, seams: list[int], prior: str = "trained") -> Decoded:
+    """Cuts and states with segments forced to end at the seams: a max-plus product of chunk matrices, then each chunk once more
+    between the states that the product chose."""
+    parts = list(zip([0, *seams], [*seams, len(x)], strict=True))
+    states, total = seam_states([seam_matrix(x[p:q], model, eps_r, p == 0, prior) for p, q in parts])
+    out = Decoded([], np.zeros(0, int), total, Cost())
+    if states:
+        found = [decode(x[p:q], entered(model, states[k - 1] if k else None, prior), eps_r, last_state=states[k]) for k, (p, q) in enumerate(parts)]
+        out.cuts = [p + c for (p, _), f in zip(parts, found, strict=True) for c in f.cuts]
+        out.states = np.concatenate([f.states for f in found])
+    return out
 
 
 @dataclass
@@ -251,14 +272,15 @@ class Trained:
     first: LineStateModel
     first_cuts: list[int]
     first_states: np.ndarray
+    clustering: str = "lines"
 
 
-def refine(x, model: LineStateModel, cuts: list[int], states: np.ndarray, eps_r: float, allowed: list[int] | None, prune: str = "reach", max_rounds: int = 20, tol: float = 1e-9, smoothing: float = 0.0):
+def refine(x, model: LineStateModel, cuts: list[int], states: np.ndarray, eps_r: float, allowed: list[int] | None, prune: str = "reach", max_rounds: int = 20, tol: float = 1e-9, smoothing: float = 0.0, factored: bool = True):
     """Decode and refit until nothing changes; the score never falls if smoothing is 0. States that vanish are dropped."""
     lengths, slopes, _, _ = lines_of(x, cuts)
     trace = [{"round": 0, "log_score": score(model, lengths, slopes, states), "m": len(cuts), "k": model.k, "cost": Cost()}]
     for round_ in range(1, max_rounds + 1):
-        found = decode(x, model, eps_r, allowed, prune)
+        found = decode(x, model, eps_r, allowed, prune, factored)
         if not found.feasible:
             break
         new_states = renumbered(found.states)
@@ -273,18 +295,23 @@ def refine(x, model: LineStateModel, cuts: list[int], states: np.ndarray, eps_r:
     return model, cuts, states, trace
 
 
-def train(x, eps_r: float, eps_c: float, n_select: float | int = 0.1, prune: str = "reach", refined: bool = True, criteria: str = "both", max_rounds: int = 20, split: Split | None = None) -> Trained:
-    """Both phases over one series."""
+def train(x, eps_r: float, eps_c: float, n_select: float | int = 0.1, prune: str = "reach", refined: bool = True, criteria: str = "both", max_rounds: int = 20, split: Split | None = None, factored: bool = True, max_lines: int = MAX_LINES, micro: bool = False) -> Trained:
+    """Both phases over one series. More than max_lines lines raise, unless `micro` allows the clustering of micro-clusters, which is
+    an approximation (to the width of its grid) and says so in `clustering`."""
     x = np.asarray(x, float)
     split = split or bottom_up(x, eps_r)
     lengths, slopes, _, _ = lines_of(x, split.cuts)
-    states = greedy(lengths, slopes, eps_c, criteria).states if len(lengths) <= MAX_LINES else greedy_micro(lengths, slopes, eps_c)
+    many = len(lengths) > max_lines
+    if many and not micro:
+        raise ValueError(f"{len(lengths)} lines, more than max_lines = {max_lines}: raise it (quadratic memory), raise eps_r, or pass micro=True for an approximation")
+    states = greedy_micro(lengths, slopes, eps_c) if many else greedy(lengths, slopes, eps_c, criteria).states
+    kind = "micro" if many else "lines"
     first = fit_model(lengths, slopes, states)
     if not refined:
-        return Trained(first, split.cuts, states, [{"round": 0, "log_score": score(first, lengths, slopes, states), "m": len(split.cuts), "k": first.k, "cost": Cost()}], first, split.cuts, states)
+        return Trained(first, split.cuts, states, [{"round": 0, "log_score": score(first, lengths, slopes, states), "m": len(split.cuts), "k": first.k, "cost": Cost()}], first, split.cuts, states, kind)
     allowed = None if n_select == 1.0 else candidates(x, split, n_select)
-    model, cuts, path, trace = refine(x, first, split.cuts, states, eps_r, allowed, prune, max_rounds)
-    return Trained(model, cuts, path, trace, first, split.cuts, states)
+    model, cuts, path, trace = refine(x, first, split.cuts, states, eps_r, allowed, prune, max_rounds, factored=factored)
+    return Trained(model, cuts, path, trace, first, split.cuts, states, kind)
 
 
 def baum_welch(symbols, k: int, m: int, iterations: int = 50, seed: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[float]]:

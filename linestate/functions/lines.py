@@ -108,6 +108,45 @@ def bottom_up(x: np.ndarray, eps_r: float, err: str = "sse", key: str = "merged"
     return Split(final if final is not None else [prefix.n], heights)
 
 
+def merge_on(moments: np.ndarray, eps_r: float) -> np.ndarray:
+    """The greedy merge from given segments on: rows (n, mt, mx, vtt, vtx, vxx) -> for each segment the first one of its group."""
+    m = np.array(moments, float)
+    k = len(m)
+    after, before, version, alive = list(range(1, k + 1)), list(range(-1, k - 1)), [0] * k, [True] * k
+
+    def united(i: int, j: int) -> np.ndarray:
+        a, b = m[i], m[j]
+        n, dt, dx = a[0] + b[0], b[1] - a[1], b[2] - a[2]
+        w = a[0] * b[0] / n
+        return np.array([n, a[1] + dt * b[0] / n, a[2] + dx * b[0] / n, a[3] + b[3] + dt * dt * w, a[4] + b[4] + dt * dx * w, a[5] + b[5] + dx * dx * w])
+
+    def cost(i: int) -> float:
+        u = united(i, after[i])
+        return max(u[5] - u[4] * u[4] / u[3], 0.0)
+
+    heap = [(cost(i), i, 0) for i in range(k - 1)]
+    heapq.heapify(heap)
+    head = np.arange(k)
+    while heap:
+        height, i, v = heapq.heappop(heap)
+        if not alive[i] or version[i] != v or after[i] >= k:
+            continue
+        if height > eps_r:
+            break
+        j = after[i]
+        m[i], alive[j], head[j], after[i] = united(i, j), False, i, after[j]
+        if after[j] < k:
+            before[after[j]] = i
+        for x in (before[i], i):
+            if x >= 0:
+                version[x] += 1
+                if after[x] < k:
+                    heapq.heappush(heap, (cost(x), x, version[x]))
+    for i in range(k):
+        head[i] = head[head[i]]
+    return head
+
+
 def ranking(x: np.ndarray, heights: dict[int, float]) -> list[int]:
     """All interior cuts, most important first: merged boundaries by height, then the rest by the second difference."""
     x = np.asarray(x, float)
@@ -126,6 +165,16 @@ def candidates(x: np.ndarray, split: Split, n_select: float | int, strict: bool
     return sorted((chosen if strict else chosen | set(split.cuts)) | {n})
 
 
+def reach(x: np.ndarray, eps_r: float) -> list[tuple[int, int]]:
+    """(end, first start) for every end from 2 on: the start lies as far back as a line within eps_r allows, and only moves forward."""
+    prefix, p, out = Prefix(x), 0, []
+    for q in range(2, prefix.n + 1):
+        while q - p > 2 and prefix.error(p, q) > eps_r:
+            p += 1
+        out.append((q, p))
+    return out
+
+
 def sliding(x: np.ndarray, eps_r: float, err: str = "sse") -> list[int]:
     """Grows a segment until the next point breaks the bound."""
     prefix, p, cuts = Prefix(x), 0, []
@@ -156,7 +205,7 @@ def turning_points(x: np.ndarray) -> list[int]:
 
 
 def near_duplicates(x: np.ndarray, distance: int, percent: float, scope: str = "turning") -> list[tuple[int, int]]:
-    """Pairs of ticks at most `distance` apart whose values differ by less than `percent` of their mean."""
+    """Pairs of ticks less than `distance` apart whose values differ by less than `percent` of their mean."""
     x = np.asarray(x, float)
     ticks = turning_points(x) if scope == "turning" else list(range(1, len(x) + 1))
     found = []
@@ -165,6 +214,6 @@ def near_duplicates(x: np.ndarray, distance: int, percent: float, scope: str = "
         for u in others:
             a, b = x[t - 1], x[u - 1]
             mean = abs(a + b) / 2
-            if u - t <= distance and mean > 0 and abs(a - b) / mean <= percent:
+            if u - t < distance and mean > 0 and abs(a - b) / mean < percent:
                 found.append((t, u))
     return found

@@ -40,10 +40,10 @@ def as_of(asked: DataFrame, assign: DataFrame) -> DataFrame:
 
 
 def followed_by(events: DataFrame, first: str, then: str, seconds: int) -> DataFrame:
-    """Events of one type that another type of the same user follows within a time: a look at the next one in a window, by day."""
-    w = Window.partitionBy("user_id").orderBy("ts", F.col("event_type") == then)
-    ahead = w.rowsBetween(1, Window.unboundedFollowing)
-    coming = F.first(F.when(F.col("event_type") == then, F.col("ts")), True).over(ahead)
+    """Events of one type that another type of the same user follows within a time, by day. The next one is a running last value from
+    the end; at one instant the follower comes after the event on that way, so that it is not seen."""
+    back = Window.partitionBy("user_id").orderBy(F.desc("ts"), F.col("event_type") == then).rowsBetween(Window.unboundedPreceding, 0)
+    coming = F.last(F.when(F.col("event_type") == then, F.col("ts")), True).over(back)
     rows = events.select("user_id", "ts", "event_type", coming.alias("next")).where(F.col("event_type") == first)
     # an event at the very same instant does not count
     near = rows.where((F.col("next") > F.col("ts")) & (F.expr("timestampdiff(MICROSECOND, ts, next)") <= seconds * 1_000_000))

@@ -23,17 +23,42 @@ def model_occurrences(models: DataFrame) -> DataFrame:
     return rows.select("series_id", F.col("s.path").alias("state"), ((begin + F.col("s.cuts")) / 2).alias("center"))
 
 
-def pattern_pairs(lists: DataFrame, ref_id: str, delay: str = "printed") -> DataFrame:
-    """f, g and GC for every pair of a pattern of the reference and one of another series; the reference's few patterns are sent along."""
+#: Patterns of a reference that are sent to every task; more of them meet the others in a shuffle.
+SENT = 10_000
+
+
+def gap_measure(delay: str = "printed"):
+    """Least mean squared gap of two arrays of centres, as a column function."""
 
-    @F.pandas_udf("double")
     def match(a: pd.Series, b: pd.Series) -> pd.Series:
         return pd.Series([forecast.gap_match(np.array(x), np.array(y), delay) for x, y in zip(a, b, strict=True)])
 
-    ref = F.broadcast(lists.where(F.col("series_id") == ref_id).select(F.col("series_id").alias("ref_id"), F.col("state").alias("ref_state"), F.col("centres").alias("c1")))
+    return F.pandas_udf(match, "double")
+
+
+def own_pairs(lists: DataFrame, delay: str = "printed") -> DataFrame:
+    """f, g and GC for every pair of patterns of one series."""
+    a = lists.select("series_id", F.col("state").alias("s1"), F.col("centres").alias("c1"))
+    b = lists.select("series_id", F.col("state").alias("s2"), F.col("centres").alias("c2"))
+    m1, m2 = F.size("c1"), F.size("c2")
+    rows = a.join(b, "series_id").where("s1 < s2").withColumn("m1", m1).withColumn("m2", m2).withColumn("f", F.least(m1, m2) / F.greatest(m1, m2)).withColumn("g", gap_measure(delay)("c1", "c2"))
+    return rows.select("series_id", "s1", "s2", "m1", "m2", "f", "g", (F.col("g") / F.col("f")).alias("gc"))
+
+
+def pattern_pairs(lists: DataFrame, ref_id: str, delay: str = "printed") -> DataFrame:
+    """f, g and GC for every pair of a pattern of the reference and one of another series. Up to SENT patterns of the reference are sent
+    along; more are dealt by a salt, every other pattern once for each salt."""
+    match = gap_measure(delay)
+    ref = lists.where(F.col("series_id") == ref_id).select(F.col("series_id").alias("ref_id"), F.col("state").alias("ref_state"), F.col("centres").alias("c1"))
     other = lists.where(F.col("series_id") != ref_id).select(F.col("series_id").alias("other_id"), F.col("state").alias("other_state"), F.col("centres").alias("c2"))
     m1, m2 = F.size("c1"), F.size("c2")
-    rows = other.crossJoin(ref).withColumn("m1", m1).withColumn("m2", m2).withColumn("f", F.least(m1, m2) / F.greatest(m1, m2)).withColumn("g", match("c1", "c2"))
+    if ref.limit(SENT + 1).count() <= SENT:
+        met = other.crossJoin(F.broadcast(ref))
+    else:
+        salts = max(1, int(lists.sparkSession.conf.get("spark.sql.shuffle.partitions", "200")))
+        salted = ref.withColumn("_salt", F.pmod(F.xxhash64("ref_state"), F.lit(salts)))
+        met = other.withColumn("_salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(salts - 1).cast("long")))).join(salted, "_salt").drop("_salt")
+    rows = met.withColumn("m1", m1).withColumn("m2", m2).withColumn("f", F.least(m1, m2) / F.greatest(m1, m2)).withColumn("g", match("c1", "c2"))
     return rows.select("ref_id", "ref_state", "other_id", "other_state", "m1", "m2", "f", "g", (F.col("g") / F.col("f")).alias("gc"))
 
 

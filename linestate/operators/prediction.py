@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import forecast
 from ..schemas import PREDICTIONS
-from .training import model_of
+from .training import dealt, model_of, own
 
 HORIZONS, GAPS, SPAN, POINTS, INPUTS = (1, 5, 10, 20, 30, 40), (10, 20, 30, 40, 50), 20, 50, 20
 
@@ -20,40 +20,45 @@ def test_points(n_test: int, k: int = POINTS) -> list[int]:
     return sorted({40 + (i * 37) % room for i in range(k)}) if room > 0 else []
 
 
-def forecasts(series: DataFrame, models: DataFrame, eps_r: float, what: str = "values", method: str = "model", train_points: int = 2000) -> DataFrame:
-    """Predictions of 'values', 'direction' (sign of the change) or 'trend' (slope of a future piece), in scaled units.
+def forecasts(series: DataFrame, models: DataFrame, eps_r, what: str = "values", method: str | None = None, train_points: int = 2000) -> DataFrame:
+    """Predictions of 'values', 'direction' (sign of the change) or 'trend' (slope of a future piece), in scaled units, by every model
+    row of a series; `method` names them (by default as the rows do). eps_r holds for all series, or is a dict by series_id.
 
     States come from one forward pass over the test part, so a prediction at t0 sees nothing after t0."""
 
+    def of(row, x: np.ndarray) -> list[tuple]:
+        m, test, rows = model_of(row), x[train_points:], []
+        if len(test) < 2:
+            return rows
+        ends, state, _, elapsed, _, level = forecast.current_states(test, m, own(eps_r, row["series_id"]))
+        at = {int(e): i for i, e in enumerate(ends)}
+        for t0 in test_points(len(test)):
+            i = at[t0]
+            if state[i] < 0:
+                continue
+            if what == "values":
+                for h, v in zip(HORIZONS, forecast.walk(m, state[i], elapsed[i], level[i], HORIZONS), strict=True):
+                    rows.append((t0, h, v, test[t0 + h - 1]))
+            elif what == "direction":
+                for h, v in zip(GAPS, forecast.direction(m, state[i], elapsed[i], GAPS), strict=True):
+                    rows.append((t0, h, float(v), float(np.sign(test[t0 + h - 1] - test[t0 - 1]))))
+            else:
+                for g in GAPS:
+                    piece = test[t0 + g : t0 + g + SPAN]
+                    truth = float(np.polyfit(np.arange(len(piece)), piece, 1)[0])
+                    rows.append((t0, g, forecast.trend(m, state[i], elapsed[i], g, SPAN), truth))
+        return rows
+
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        rows = []
-        if len(left) and len(right):
-            row = right.iloc[0]
-            m = model_of(row)
-            x = (left.sort_values("t")["x"].to_numpy() - row["lo"]) / ((row["hi"] - row["lo"]) or 1.0)
-            test = x[train_points:]
-            if len(test) >= 2:
-                ends, state, _, elapsed, _, level = forecast.current_states(test, m, eps_r)
-                at = {int(e): i for i, e in enumerate(ends)}
-                for t0 in test_points(len(test)):
-                    i = at[t0]
-                    if state[i] < 0:
-                        continue
-                    if what == "values":
-                        for h, v in zip(HORIZONS, forecast.walk(m, state[i], elapsed[i], level[i], HORIZONS), strict=True):
-                            rows.append((t0, h, v, test[t0 + h - 1]))
-                    elif what == "direction":
-                        for h, v in zip(GAPS, forecast.direction(m, state[i], elapsed[i], GAPS), strict=True):
-                            rows.append((t0, h, float(v), float(np.sign(test[t0 + h - 1] - test[t0 - 1]))))
-                    else:
-                        for g in GAPS:
-                            piece = test[t0 + g : t0 + g + SPAN]
-                            truth = float(np.polyfit(np.arange(len(piece)), piece, 1)[0])
-                            rows.append((t0, g, forecast.trend(m, state[i], elapsed[i], g, SPAN), truth))
-        out = pd.DataFrame(rows, columns=["t0", "h", "yhat", "y"])
-        return out.assign(series_id=left["series_id"].iloc[0] if len(left) else "", method=method)[["series_id", "method", "t0", "h", "yhat", "y"]]
-
-    return series.groupBy("series_id").cogroup(models.groupBy("series_id")).applyInPandas(run, PREDICTIONS)
+        names, found = ["series_id", "method", "t0", "h", "yhat", "y"], []
+        if len(left):
+            values = left.sort_values("t")["x"].to_numpy()
+            for _, row in right.iterrows():
+                x = (values - row["lo"]) / ((row["hi"] - row["lo"]) or 1.0)
+                found += [(row["series_id"], method or row["method"], *r) for r in of(row, x)]
+        return pd.DataFrame(found, columns=names)
+
+    return dealt(series.select("series_id", "t", "x"), "series_id").groupBy("series_id").cogroup(dealt(models, "series_id").groupBy("series_id")).applyInPandas(run, PREDICTIONS)
 
 
 def errors(predictions: DataFrame, what: str = "values") -> DataFrame:
@@ -125,6 +130,14 @@ def lag_matrix(series: DataFrame, lags: int = INPUTS, lead: int = 1) -> DataFram
     return rows.where(F.size("features") == lags)
 
 
+def trend_truth(series: DataFrame, train_points: int = 2000) -> DataFrame:
+    """(series_id, t0, h, y): slope of the best line over the SPAN ticks that begin h ticks after each test point; an equi join on every tick."""
+    test = test_part(series, train_points)
+    points = test.where(is_test_point()).select("series_id", F.col("t").alias("t0"), F.explode(F.array(*map(F.lit, GAPS))).alias("h"))
+    ticks = points.withColumn("t", F.explode(F.sequence(F.col("t0") + F.col("h") + 1, F.col("t0") + F.col("h") + SPAN)))
+    return ticks.join(test.select("series_id", "t", "x"), ["series_id", "t"]).groupBy("series_id", "t0", "h").agg(F.regr_slope("x", F.col("t").cast("double")).alias("y"))
+
+
 def tree_values(series: DataFrame, train_points: int = 2000, max_depth: int = 6) -> DataFrame:
     """Regression tree on 20 lags, fed with its own output. The tree is exported once as arrays; the recursion is in the workers."""
     from pyspark.ml.functions import array_to_vector

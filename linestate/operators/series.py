@@ -23,33 +23,38 @@ def tick(ts: str, origin: str, unit: str, width: int) -> Column:
     return F.expr(f"CAST(floor(timestampdiff({unit}, TIMESTAMP_NTZ'{origin}', {ts}) / {width}) AS BIGINT)")
 
 
-def calendar(spark: SparkSession, ticks: int, ids: DataFrame | None = None) -> DataFrame:
-    """All ticks 1..ticks, for each series id."""
-    days = spark.range(1, ticks + 1).withColumnRenamed("id", "t")
-    return days if ids is None else ids.crossJoin(F.broadcast(days)) if ticks <= 10_000 else ids.join(days)
-
-
-def fill_linear(sparse: DataFrame, ticks: int) -> DataFrame:
-    """Ticks 1..ticks of every series; gaps by the line between neighbours, ends by the nearest value."""
-    ids = sparse.select("series_id").distinct()
-    full = calendar(sparse.sparkSession, ticks, ids).join(sparse, ["series_id", "t"], "left")
+def filled(sparse: DataFrame, ticks: int | None = None) -> DataFrame:
+    """Every tick from 1 on of every series, x null where there is none. The end is the last tick of any series, read off the data, or
+    `ticks` if the data end before it; no tick is left out. Each row lists the ticks up to the next one of its series, so the
+    calendar is neither joined nor sent."""
     w = Window.partitionBy("series_id").orderBy("t")
-    back, ahead = w.rowsBetween(Window.unboundedPreceding, 0), w.rowsBetween(0, Window.unboundedFollowing)
+    last = F.lit(max(sparse.agg(F.max("t")).first()[0] or 0, ticks or 0)).cast("long")  # one number
+    rows = sparse.select("series_id", F.col("t").cast("long").alias("t"), "x", F.lag("t").over(w).alias("_before"), F.lead("t").over(w).alias("_next"))
+    first = F.when(F.col("_before").isNull(), F.lit(1).cast("long")).otherwise(F.col("t"))
+    upto = F.greatest(F.coalesce(F.col("_next") - 1, last).cast("long"), F.col("t"))
+    listed = rows.select("series_id", F.col("t").alias("_t"), F.col("x").alias("_x"), F.explode(F.sequence(first, upto)).alias("t"))
+    return listed.select("series_id", "t", F.when(F.col("t") == F.col("_t"), F.col("_x")).alias("x"))
+
+
+def fill_linear(sparse: DataFrame, ticks: int | None = None) -> DataFrame:
+    """All ticks of every series; gaps by the line between neighbours, ends by the nearest value. What comes next is a running last
+    value from the end, so the work is linear in the ticks."""
+    full = filled(sparse, ticks)
+    back = Window.partitionBy("series_id").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
+    ahead = Window.partitionBy("series_id").orderBy(F.desc("t")).rowsBetween(Window.unboundedPreceding, 0)
     known = F.when(F.col("x").isNotNull(), F.col("t"))
-    full = full.select("series_id", "t", "x", F.last("x", True).over(back).alias("x0"), F.last(known, True).over(back).alias("t0"), F.first("x", True).over(ahead).alias("x1"), F.first(known, True).over(ahead).alias("t1"))
+    full = full.select("series_id", "t", "x", F.last("x", True).over(back).alias("x0"), F.last(known, True).over(back).alias("t0"), F.last("x", True).over(ahead).alias("x1"), F.last(known, True).over(ahead).alias("t1"))
     between = F.col("x0") + (F.col("x1") - F.col("x0")) * (F.col("t") - F.col("t0")) / F.nullif(F.col("t1") - F.col("t0"), F.lit(0))
     return full.select("series_id", "t", F.coalesce("x", between, "x0", "x1").alias("x"))
 
 
-def fill_zero(sparse: DataFrame, ticks: int) -> DataFrame:
-    ids = sparse.select("series_id").distinct()
-    return calendar(sparse.sparkSession, ticks, ids).join(sparse, ["series_id", "t"], "left").select("series_id", "t", F.coalesce("x", F.lit(0.0)).alias("x"))
+def fill_zero(sparse: DataFrame, ticks: int | None = None) -> DataFrame:
+    return filled(sparse, ticks).select("series_id", "t", F.coalesce("x", F.lit(0.0)).alias("x"))
 
 
-def fill_previous(sparse: DataFrame, ticks: int) -> DataFrame:
-    ids = sparse.select("series_id").distinct()
+def fill_previous(sparse: DataFrame, ticks: int | None = None) -> DataFrame:
     w = Window.partitionBy("series_id").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
-    return calendar(sparse.sparkSession, ticks, ids).join(sparse, ["series_id", "t"], "left").select("series_id", "t", F.last("x", True).over(w).alias("x"))
+    return filled(sparse, ticks).select("series_id", "t", F.last("x", True).over(w).alias("x"))
 
 
 def walk(series: DataFrame, train: int = TRAIN) -> DataFrame:

@@ -39,11 +39,13 @@ def successor_entropy(assign: DataFrame) -> DataFrame:
     return successors(assign).groupBy("series_id", "src").agg(F.sum(-F.col("p") * F.ln("p")).alias("i")).withColumnRenamed("src", "state")
 
 
-def objective(assign: DataFrame, alpha: float) -> DataFrame:
-    """(series_id, r, i, f): both criteria weighted by cluster size, and their mix."""
+def objective(assign: DataFrame, alpha: float, normalised: bool = False) -> DataFrame:
+    """(series_id, r, i, f): the sum of each cluster's spread times its size, the mean successor entropy, and their mix. `normalised`
+    divides r by the number of lines, so that alpha weighs the same on series of any length (an option of ours)."""
     both = relative_error(assign).join(successor_entropy(assign), ["series_id", "state"], "left")
     share = F.col("n") / F.sum("n").over(Window.partitionBy("series_id"))
-    parts = both.withColumn("w", share).groupBy("series_id").agg(F.sum(F.col("w") * F.col("r")).alias("r"), F.sum(F.col("w") * F.coalesce("i", F.lit(0.0))).alias("i"))
+    weight = F.col("w") if normalised else F.col("n")
+    parts = both.withColumn("w", share).groupBy("series_id").agg(F.sum(weight * F.col("r")).alias("r"), F.sum(F.col("w") * F.coalesce("i", F.lit(0.0))).alias("i"))
     return parts.withColumn("f", alpha * F.col("r") + (1 - alpha) * F.col("i"))
 
 
@@ -68,9 +70,16 @@ def partners(assign: DataFrame, eps_c: float) -> DataFrame:
 
 
 def micro_clusters(segments: DataFrame, len_step: float = 0.2, slope_step: float = 0.01) -> DataFrame:
-    """Sums of lines that fall into one cell of a grid over length (logarithmic) and slope."""
+    """Five sums of the lines that fall into one cell of a grid over length (logarithmic) and slope, and the cells that follow: all that the
+    greedy clustering needs (see `training.cluster_cells`)."""
+    length = F.col("len").cast("double")
     cells = segments.withColumn("len_cell", F.floor(F.ln(F.col("len").cast("double")) / len_step)).withColumn("slope_cell", F.floor(F.col("slope") / slope_step))
-    return cells.groupBy("series_id", "len_cell", "slope_cell").agg(F.count("*").alias("n"), F.sum("len").alias("s_len"), F.sum("slope").alias("s_slope"))
+    w = in_order()
+    cells = cells.withColumn("next_len_cell", F.lead("len_cell").over(w)).withColumn("next_slope_cell", F.lead("slope_cell").over(w))
+    key = ["series_id", "len_cell", "slope_cell"]
+    sums = [F.count("*").alias("n"), F.sum(length).alias("s_len"), F.sum(length * length).alias("s_len2"), F.sum("slope").alias("s_slope"), F.sum(F.col("slope") * F.col("slope")).alias("s_slope2")]
+    follow = cells.where("next_len_cell is not null").groupBy(*key, "next_len_cell", "next_slope_cell").agg(F.count("*").alias("cnt")).groupBy(*key).agg(F.sort_array(F.collect_list(F.struct("next_len_cell", "next_slope_cell", "cnt"))).alias("follow"))
+    return cells.groupBy(*key).agg(*sums).join(follow, key, "left")
 
 
 def model_states(assign: DataFrame) -> DataFrame:
@@ -128,10 +137,17 @@ def freq_ratio(occurred: DataFrame) -> DataFrame:
     return a.join(b, F.col("a.series_id") == F.col("b.series_id")).where("a.state < b.state").select("a.series_id", F.col("a.state").alias("s1"), F.col("b.state").alias("s2"), F.col("a.m").alias("m1"), F.col("b.m").alias("m2"), (F.least("a.m", "b.m") / F.greatest("a.m", "b.m")).alias("f"))
 
 
-def lagged_rule(x_occ: DataFrame, y_occ: DataFrame, max_lag: int) -> DataFrame:
-    """Share of occurrences of a pattern that another pattern follows within max_lag; an equi join on blocks of max_lag ticks."""
-    x = x_occ.select(F.col("series_id").alias("x_id"), F.col("state").alias("x_state"), F.col("k").alias("x_k"), F.col("center").alias("cx")).withColumn("block", F.explode(F.array(F.floor(F.col("cx") / max_lag), F.floor(F.col("cx") / max_lag) + 1)))
+def lagged_rule(x_occ: DataFrame, y_occ: DataFrame, max_lag: int, pairs: DataFrame | None = None) -> DataFrame:
+    """Share of occurrences of a pattern that another pattern follows within max_lag.
+
+    pairs: (x_id, y_id) of the series to compare; by default a series with itself. Only these meet, in an equi join on both series and
+    on blocks of max_lag ticks, so one popular block does not bring all series together."""
+    if pairs is None:
+        pairs = x_occ.select(F.col("series_id").alias("x_id"), F.col("series_id").alias("y_id")).distinct()
+    x = x_occ.select(F.col("series_id").alias("x_id"), F.col("state").alias("x_state"), F.col("k").alias("x_k"), F.col("center").alias("cx"))
+    x = x.join(pairs, "x_id").withColumn("block", F.explode(F.array(F.floor(F.col("cx") / max_lag), F.floor(F.col("cx") / max_lag) + 1)))
     y = y_occ.select(F.col("series_id").alias("y_id"), F.col("state").alias("y_state"), F.col("center").alias("cy")).withColumn("block", F.floor(F.col("cy") / max_lag))
-    met = x.join(y, "block").where((F.col("cy") > F.col("cx")) & (F.col("cy") <= F.col("cx") + max_lag)).groupBy("x_id", "x_state", "y_id", "y_state").agg(F.countDistinct("x_k").alias("hits"))
+    met = x.join(y, ["y_id", "block"]).where((F.col("cy") > F.col("cx")) & (F.col("cy") <= F.col("cx") + max_lag))
+    hits = met.groupBy("x_id", "x_state", "x_k", "y_id", "y_state").agg(F.lit(1).alias("hit")).groupBy("x_id", "x_state", "y_id", "y_state").agg(F.count("*").alias("hits"))
     total = x_occ.groupBy(F.col("series_id").alias("x_id"), F.col("state").alias("x_state")).agg(F.count("*").alias("total"))
-    return met.join(total, ["x_id", "x_state"]).select("x_id", "x_state", "y_id", "y_state", "hits", "total", (F.col("hits") / F.col("total")).alias("confidence"))
+    return hits.join(total, ["x_id", "x_state"]).select("x_id", "x_state", "y_id", "y_state", "hits", "total", (F.col("hits") / F.col("total")).alias("confidence"))

@@ -7,15 +7,21 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions import clusters
+from ..functions.hmm import LineStateModel
 from ..operators import baselines as B
 from ..operators import correlation as C
+from ..operators import measures as M
 from ..operators import prediction as P
 from ..operators import segments as S
 from ..operators import series as R
 from ..operators import states as T
+from ..operators import training as L
 from ..operators.series import SHAPE_A, SHAPE_B
 from ..sources.tables import table
 from . import oracle as O
@@ -154,53 +160,57 @@ def merge_costs_round1(spark, sf_dir):
     return rounded(S.merge_costs(S.pair_lines(scaled_planted(spark, sf_dir))), "height")
 
 
-ROUNDS = """
-seg AS (SELECT 0 AS k, t_start, t_end, n, st, stt, sx, sxx, stx FROM (
-    SELECT min(t) AS t_start, max(t) AS t_end, count(*)::DOUBLE AS n, sum(t)::DOUBLE AS st, sum(t * t)::DOUBLE AS stt, sum(x) AS sx, sum(x * x) AS sxx, sum(t * x) AS stx FROM series WHERE t <= 480 GROUP BY (t + 1) // 2)
+def rounds(eps_r: str) -> str:
+    """seg: the segments after each round of merging all local minima; `gone` is the end that a merge removed, at cost `height`."""
+    return f"""
+seg AS (SELECT 0 AS k, true AS alive, t_start, t_end, n, st, stt, sx, sxx, stx, NULL::BIGINT AS gone, NULL::DOUBLE AS height FROM (
+    SELECT min(t) AS t_start, max(t) AS t_end, count(*)::DOUBLE AS n, sum(t)::DOUBLE AS st, sum(t * t)::DOUBLE AS stt, sum(x) AS sx, sum(x * x) AS sxx, sum(t * x) AS stx FROM series GROUP BY (t + 1) // 2)
   UNION ALL
-  SELECT k + 1, head, max(t_end), sum(n), sum(st), sum(stt), sum(sx), sum(sxx), sum(stx) FROM (
-    SELECT *, CASE WHEN coalesce(lag(joins) OVER (ORDER BY t_start), false) THEN lag(t_start) OVER (ORDER BY t_start) ELSE t_start END AS head FROM (
-      SELECT *, coalesce(cost <= 0.05 AND (lag(cost) OVER (ORDER BY t_start) IS NULL OR lag(cost) OVER (ORDER BY t_start) > cost) AND (lead(cost) OVER (ORDER BY t_start) IS NULL OR lead(cost) OVER (ORDER BY t_start) >= cost), false) AS joins FROM (
+  SELECT k + 1, bool_or(any_joins), head, max(t_end), sum(n), sum(st), sum(stt), sum(sx), sum(sxx), sum(stx), min(t_end) FILTER (WHERE joins), min(cost) FILTER (WHERE joins) FROM (
+    SELECT *, CASE WHEN coalesce(lag(joins) OVER (ORDER BY t_start), false) THEN lag(t_start) OVER (ORDER BY t_start) ELSE t_start END AS head, bool_or(joins) OVER () AS any_joins FROM (
+      SELECT *, coalesce(cost <= {eps_r} AND (lag(cost) OVER (ORDER BY t_start) IS NULL OR lag(cost) OVER (ORDER BY t_start) > cost) AND (lead(cost) OVER (ORDER BY t_start) IS NULL OR lead(cost) OVER (ORDER BY t_start) >= cost), false) AS joins FROM (
         SELECT *, CASE WHEN nn IS NOT NULL THEN greatest(vxx - vtx * vtx / vtt, 0) END AS cost FROM (
           SELECT *, (sxx + nxx) - (sx + nx) * (sx + nx) / (n + nn) AS vxx, (stx + ntx) - (st + nt) * (sx + nx) / (n + nn) AS vtx, (stt + ntt) - (st + nt) * (st + nt) / (n + nn) AS vtt FROM (
-            SELECT *, lead(n) OVER (ORDER BY t_start) AS nn, lead(st) OVER (ORDER BY t_start) AS nt, lead(stt) OVER (ORDER BY t_start) AS ntt, lead(sx) OVER (ORDER BY t_start) AS nx, lead(sxx) OVER (ORDER BY t_start) AS nxx, lead(stx) OVER (ORDER BY t_start) AS ntx FROM seg WHERE k < 24))))) GROUP BY k, head)
+            SELECT *, lead(n) OVER (ORDER BY t_start) AS nn, lead(st) OVER (ORDER BY t_start) AS nt, lead(stt) OVER (ORDER BY t_start) AS ntt, lead(sx) OVER (ORDER BY t_start) AS nx, lead(sxx) OVER (ORDER BY t_start) AS nxx, lead(stx) OVER (ORDER BY t_start) AS ntx FROM seg WHERE alive))))) GROUP BY k, head)
 """
 
 
-@query(f"WITH RECURSIVE {PLANTED}, {ROUNDS} SELECT 'planted' AS series_id, t_start, t_end, CAST(n AS INT) AS len FROM seg WHERE k = 24")
-def bottom_up_segments(spark, sf_dir):
-    return S.bottom_up(scaled_planted(spark, sf_dir).where("t <= 480"), 0.05).select("series_id", "t_start", "t_end", "len")
+SPLIT = f"WITH RECURSIVE {PLANTED}, {rounds('0.05')} SELECT 'planted' AS series_id, t_start, t_end, CAST(n AS INT) AS len FROM seg WHERE k = (SELECT max(k) FROM seg)"
+HEIGHTS = f"{PLANTED}, {rounds('1e300')}, heights AS (SELECT gone AS boundary_t, height FROM seg WHERE gone IS NOT NULL)"
 
 
-@query(f"WITH RECURSIVE {PLANTED}, {ROUNDS} SELECT 'planted' AS series_id, t_start, t_end, CAST(n AS INT) AS len FROM seg WHERE k = 24")
-def bottom_up_rounds(spark, sf_dir):
-    from ..sources.scratch import stored
+@query(SPLIT)
+def bottom_up_segments(spark, sf_dir):
+    return S.bottom_up(scaled_planted(spark, sf_dir), 0.05).select("series_id", "t_start", "t_end", "len")
 
-    return S.bottom_up_rounds(scaled_planted(spark, sf_dir).where("t <= 480"), 0.05, store=stored).select("series_id", "t_start", "t_end", "len")
 
+@query(SPLIT)
+def bottom_up_rounds(spark, sf_dir):
+    return S.bottom_up_rounds(scaled_planted(spark, sf_dir), 0.05).select("series_id", "t_start", "t_end", "len")
 
-@query()
-def bottom_up_segments_whole(spark, sf_dir):
-    """The split of all points; bottom_up_segments is its first fifth, beside the SQL."""
-    return S.bottom_up(scaled_planted(spark, sf_dir), 0.05).select("series_id", "t_start", "t_end", "len")
 
+@query(f"WITH RECURSIVE {HEIGHTS} SELECT 'planted' AS series_id, boundary_t, round(height, 6) + 0.0 AS height FROM heights")
+def merge_heights(spark, sf_dir):
+    return rounded(S.boundary_rank(scaled_planted(spark, sf_dir)).drop("rnk"), "height")
 
-@query()
-def bottom_up_rounds_whole(spark, sf_dir):
-    """The split of all points; bottom_up_rounds is its first fifth, beside the SQL."""
-    from ..sources.scratch import stored
 
-    return S.bottom_up_rounds(scaled_planted(spark, sf_dir), 0.05, store=stored).select("series_id", "t_start", "t_end", "len")
+@query(f"""WITH RECURSIVE {HEIGHTS}, late AS (SELECT boundary_t AS t FROM heights ORDER BY height DESC, boundary_t LIMIT 240)
+SELECT 'planted' AS series_id, t FROM late UNION SELECT 'planted', boundary_t FROM heights WHERE height > 0.05 UNION SELECT 'planted', 2400""")
+def boundary_candidates(spark, sf_dir):
+    """A tenth of the points, those whose boundaries vanish last, with the ends of the split itself."""
+    series = scaled_planted(spark, sf_dir)
+    return S.candidates(S.boundary_rank(series), S.bottom_up(series, 0.05), 240)
 
 
-@query()
-def merge_heights(spark, sf_dir):
-    return rounded(S.boundary_rank(scaled_planted(spark, sf_dir)), "height")
+SPANS = f"""{PLANTED}, pre AS (SELECT 0::BIGINT AS t, 0.0::DOUBLE AS st, 0.0::DOUBLE AS stt, 0.0::DOUBLE AS sx, 0.0::DOUBLE AS sxx, 0.0::DOUBLE AS stx UNION ALL
+  SELECT t, sum(t - 1200.0::DOUBLE) OVER w, sum((t - 1200.0::DOUBLE) * (t - 1200)) OVER w, sum(x) OVER w, sum(x * x) OVER w, sum((t - 1200.0::DOUBLE) * x) OVER w FROM series WINDOW w AS (ORDER BY t ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)),
+spans AS (SELECT a.t AS p, b.t AS q, (b.t - a.t)::DOUBLE AS n, b.st - a.st AS st, b.stt - a.stt AS stt, b.sx - a.sx AS sx, b.sxx - a.sxx AS sxx, b.stx - a.stx AS stx FROM pre AS a JOIN pre AS b ON b.t >= a.t + 2),
+errors AS (SELECT p, q, CASE WHEN n = 2 THEN 0 ELSE greatest(sxx - sx * sx / n - power(stx - st * sx / n, 2) / (stt - st * st / n), 0) END AS sse FROM spans)"""
 
 
-@query()
-def boundary_candidates(spark, sf_dir):
-    return S.boundary_rank(scaled_planted(spark, sf_dir)).where("rnk <= 240").select("series_id", "boundary_t", "rnk")
+@query(f"WITH {SPANS} SELECT 'planted' AS series_id, q AS t, min(p) + 1 AS t_first FROM errors WHERE sse <= 0.05 GROUP BY q")
+def reach_pointer(spark, sf_dir):
+    return L.reach(scaled_planted(spark, sf_dir), 0.05)
 
 
 @query(f"WITH {SEGMENTS} SELECT series_id, t_start, t_end, CAST(len AS INT) AS len, round(slope, 6) + 0.0 AS slope, round(intercept, 4) + 0.0 AS intercept FROM segments")
@@ -222,7 +232,7 @@ def turning_points(spark, sf_dir):
 
 
 @query(f"""WITH {O.EV15_WALK}, s AS (SELECT * FROM ev15_walk), {TURNS}, l AS (SELECT series_id, lag(t) OVER (ORDER BY t) AS t1, t AS t2, lag(x) OVER (ORDER BY t) AS x1, x AS x2 FROM turns)
-SELECT series_id, t1, t2 FROM l WHERE t2 - t1 <= 3 AND abs(x1 + x2) > 0 AND abs(x1 - x2) <= 0.1 * (abs(x1 + x2) / 2)""")
+SELECT series_id, t1, t2 FROM l WHERE t2 - t1 < 3 AND abs(x1 + x2) > 0 AND abs(x1 - x2) < 0.1 * (abs(x1 + x2) / 2)""")
 def near_duplicate_points(spark, sf_dir):
     return S.near_duplicate_points(R.ev15_walk(spark, sf_dir), 3, 0.1)
 
@@ -246,8 +256,8 @@ def successor_entropy(spark, sf_dir):
 
 
 @query(f"""WITH {ASSIGN}, {O.FOLLOW}, rs AS (SELECT series_id, state, count(*) AS n, {O.SPREAD} AS r FROM assign GROUP BY series_id, state), es AS (SELECT series_id, src AS state, sum(-p * ln(p)) AS i FROM follow GROUP BY series_id, src),
-w AS (SELECT rs.series_id, n::DOUBLE / sum(n) OVER () AS w, r, coalesce(i, 0) AS i FROM rs LEFT JOIN es ON rs.state = es.state)
-SELECT series_id, round(sum(w * r), 6) + 0.0 AS r, round(sum(w * i), 6) + 0.0 AS i, round(0.5 * sum(w * r) + 0.5 * sum(w * i), 6) + 0.0 AS f FROM w GROUP BY series_id""")
+w AS (SELECT rs.series_id, n, n::DOUBLE / sum(n) OVER () AS w, r, coalesce(i, 0) AS i FROM rs LEFT JOIN es ON rs.state = es.state)
+SELECT series_id, round(sum(n * r), 6) + 0.0 AS r, round(sum(w * i), 6) + 0.0 AS i, round(0.5 * sum(n * r) + 0.5 * sum(w * i), 6) + 0.0 AS f FROM w GROUP BY series_id""")
 def objective_f(spark, sf_dir):
     return rounded(T.objective(assigned(spark, sf_dir), 0.5), "r", "i", "f")
 
@@ -260,9 +270,12 @@ def partner_step(spark, sf_dir):
     return rounded(T.partners(assigned(spark, sf_dir), 1e9), "r")
 
 
-@query(f"WITH {SEGMENTS} SELECT series_id, CAST(floor(ln(len) / 0.2) AS BIGINT) AS len_cell, CAST(floor(slope / 0.01) AS BIGINT) AS slope_cell, count(*) AS n, CAST(sum(len) AS BIGINT) AS s_len, round(sum(slope), 6) + 0.0 AS s_slope FROM segments GROUP BY 1, 2, 3")
+@query(f"""WITH {SEGMENTS}, c AS (SELECT *, CAST(floor(ln(len) / 0.2) AS BIGINT) AS len_cell, CAST(floor(slope / 0.01) AS BIGINT) AS slope_cell FROM segments), l AS (SELECT *, lead(len_cell) OVER w AS nl, lead(slope_cell) OVER w AS ns FROM c WINDOW w AS (PARTITION BY series_id ORDER BY t_start))
+SELECT series_id, len_cell, slope_cell, count(*) AS n, sum(len)::DOUBLE AS s_len, sum(len * len)::DOUBLE AS s_len2, round(sum(slope), 6) + 0.0 AS s_slope, round(sum(slope * slope), 6) + 0.0 AS s_slope2, CAST(count(DISTINCT CASE WHEN nl IS NOT NULL THEN CAST(nl AS VARCHAR) || ':' || CAST(ns AS VARCHAR) END) AS INT) AS n_next, count(nl) AS followed FROM l GROUP BY 1, 2, 3""")
 def micro_clusters(spark, sf_dir):
-    return rounded(T.micro_clusters(true_segments(spark, sf_dir)), "s_slope")
+    found = T.micro_clusters(true_segments(spark, sf_dir))
+    followed = F.aggregate("follow", F.lit(0).cast("long"), lambda a, v: a + v["cnt"])
+    return rounded(found.withColumn("n_next", F.coalesce(F.size("follow"), F.lit(0))).withColumn("followed", F.coalesce(followed, F.lit(0))).drop("follow"), "s_slope", "s_slope2")
 
 
 @query(f"WITH {ASSIGN}, {O.STATES} SELECT series_id, state, n, round(mu_len, 6) + 0.0 AS mu_len, round(var_len, 6) + 0.0 AS var_len, round(mu_slope, 6) + 0.0 AS mu_slope, round(var_slope, 8) + 0.0 AS var_slope FROM states")
@@ -332,19 +345,76 @@ def lagged_rule(spark, sf_dir):
     return rounded(T.lagged_rule(occ, occ, 24), "confidence")
 
 
-# correlation
+@query(f"""WITH RECURSIVE {ASSIGN}, {O.FOLLOW}, {O.STATES}, li AS (SELECT *, row_number() OVER (ORDER BY t_start) AS k FROM assign),
+emit AS (SELECT k, t_start, s.state, -0.5 * (power(len - mu_len, 2) / var_len + ln(2 * pi() * var_len)) - 0.5 * (power(slope - mu_slope, 2) / var_slope + ln(2 * pi() * var_slope)) AS logp FROM li, states AS s),
+vit AS (SELECT 1::BIGINT AS k, s.state, ln(s.pi) + e.logp AS v, [s.state] AS path FROM states AS s JOIN emit AS e ON e.k = 1 AND e.state = s.state WHERE s.pi > 0
+  UNION ALL SELECT v.k + 1, f.dst, max(v.v + ln(f.p)) + min(e.logp), list_append(arg_max(v.path, v.v + ln(f.p)), f.dst) FROM vit AS v JOIN follow AS f ON f.src = v.state JOIN emit AS e ON e.k = v.k + 1 AND e.state = f.dst GROUP BY v.k, f.dst),
+best AS (SELECT arg_max(path, v) AS path FROM vit WHERE k = (SELECT max(k) FROM li))
+SELECT 'planted' AS series_id, t_start, CAST(path[k] AS INT) AS state FROM li, best""")
+def viterbi_given_lines(spark, sf_dir):
+    return L.viterbi_states(assigned(spark, sf_dir))
 
 
-@query(f"""WITH {O.NATION}, z AS (SELECT * FROM nation_day WHERE series_id <= 'nation_05'), b AS (SELECT a.series_id, a.x, c.x AS x0 FROM z AS a JOIN z AS c ON a.t = c.t AND c.series_id = 'nation_00' AND a.series_id <> 'nation_00')
-SELECT series_id, round(corr(x, x0), 6) + 0.0 AS corr, round(sqrt(sum(power(x - x0, 2))), 2) + 0.0 AS distance, count(*) AS n FROM b GROUP BY series_id""")
-def pearson_pairs(spark, sf_dir):
-    return rounded(rounded(C.pearson(R.od_nation(spark, sf_dir).where("series_id <= 'nation_05'"), "nation_00"), "corr"), "distance", digits=2)
+#: A fixed model for lengths of turns, to decode every conversation with.
+TALK = LineStateModel(np.array([2.0, 3.0, 2.5]), np.array([0.5, 1.0, 0.75]), np.array([30.0, -25.0, 2.0]), np.array([900.0, 700.0, 150.0]), np.array([[0.2, 0.5, 0.3], [0.45, 0.25, 0.3], [0.35, 0.4, 0.25]]), np.array([0.5, 0.3, 0.2]), np.array([0.5, 0.3, 0.2]))
+TALK_EPS = 20_000.0
+
+
+def literal(rows) -> str:
+    return ", ".join("(" + ", ".join(str(v) for v in row) + ")" for row in rows)
+
+
+@query(f"""WITH RECURSIVE st(s, ml, vl, ms, vs, f) AS (VALUES {literal(zip(range(3), TALK.mu_len, TALK.var_len, TALK.mu_slope, TALK.var_slope, TALK.freq))}), tr(a, b, p) AS (VALUES {literal((i, j, TALK.trans[i, j]) for i in range(3) for j in range(3))}),
+x AS (SELECT 'conv_' || CAST(conv_id AS VARCHAR) AS id, turn + 1 AS t, length(text)::DOUBLE AS v FROM conversations), n AS (SELECT id, max(t) AS n FROM x GROUP BY id),
+g AS (SELECT a.id, a.t - 1 AS p, b.t AS q, count(*) AS len, regr_slope(c.v, c.t) AS slope, regr_syy(c.v, c.t) - power(regr_sxy(c.v, c.t), 2) / regr_sxx(c.v, c.t) AS sse FROM x AS a JOIN x AS b ON a.id = b.id AND b.t > a.t JOIN x AS c ON c.id = a.id AND c.t BETWEEN a.t AND b.t GROUP BY ALL),
+l AS (SELECT id, p, q, s, -0.5 * (power(len - ml, 2) / vl + ln(2 * pi() * vl)) - 0.5 * (power(slope - ms, 2) / vs + ln(2 * pi() * vs)) AS logp FROM g, st WHERE len = 2 OR sse <= {TALK_EPS}),
+w AS (SELECT l.id, q, l.s, ln(f) + logp AS v, [{{'a': 1::BIGINT, 'b': q, 's': l.s}}] AS path FROM l JOIN st ON st.s = l.s WHERE p = 0
+  UNION ALL SELECT l.id, l.q, l.s, w.v + ln(tr.p) + logp, list_append(w.path, {{'a': l.p + 1, 'b': l.q, 's': l.s}}) FROM w JOIN l ON l.id = w.id AND l.p = w.q JOIN tr ON tr.a = w.s AND tr.b = l.s),
+best AS (SELECT w.id, arg_max(path, v) AS path FROM w JOIN n ON n.id = w.id AND n.n = w.q GROUP BY w.id), u AS (SELECT id, unnest(path) AS e FROM best)
+SELECT id AS series_id, e.a AS t_start, e.b AS t_end, CAST(e.s AS INT) AS state FROM u""")
+def extended_viterbi_small(spark, sf_dir):
+    """Splits and states of every conversation's lengths together; the twin tries every split and every state."""
+    return L.decode_with(R.lengths_by_turn(spark, sf_dir), TALK, TALK_EPS).select("series_id", "t_start", "t_end", "state")
+
+
+GAPS = f"""{ASSIGN}, {OCCUR}, m AS (SELECT state, count(*) AS m FROM occ GROUP BY state),
+pairs AS (SELECT a.state AS s1, b.state AS s2, a.m AS m1, b.m AS m2, CASE WHEN a.m <= b.m THEN a.state ELSE b.state END AS short, CASE WHEN a.m <= b.m THEN b.state ELSE a.state END AS long, least(a.m, b.m) AS lo, abs(a.m - b.m) AS slack FROM m AS a JOIN m AS b ON a.state < b.state),
+dp AS (SELECT s1, s2, 0::BIGINT AS i, unnest(range(0, slack + 1)) AS s, 0.0::DOUBLE AS cost FROM pairs
+  UNION ALL SELECT d.s1, d.s2, d.i + 1, d.s, min(d.cost) OVER (PARTITION BY d.s1, d.s2 ORDER BY d.s ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) + power(a.center - b.center, 2) FROM dp AS d JOIN pairs AS p ON p.s1 = d.s1 AND p.s2 = d.s2 JOIN occ AS a ON a.state = p.short AND a.k = d.i + 1 JOIN occ AS b ON b.state = p.long AND b.k = d.i + 1 + d.s),
+found AS (SELECT p.s1, p.s2, m1, m2, lo::DOUBLE / greatest(m1, m2) AS f, min(cost) / lo AS g FROM pairs AS p JOIN dp AS d ON p.s1 = d.s1 AND p.s2 = d.s2 AND d.i = p.lo GROUP BY ALL)"""
+
+
+@query(f"WITH RECURSIVE {GAPS.replace('GROUP BY ALL)', 'GROUP BY p.s1, p.s2, m1, m2, lo)')} SELECT 'planted' AS series_id, s1, s2, CAST(m1 AS INT) AS m1, CAST(m2 AS INT) AS m2, round(f, 6) + 0.0 AS f, round(g, 4) + 0.0 AS g, round(g / f, 4) + 0.0 AS gc FROM found")
+def gap_match_small(spark, sf_dir):
+    return rounded(rounded(C.own_pairs(C.centre_lists(T.occurrences(assigned(spark, sf_dir)))), "f"), "g", "gc", digits=4)
+
+
+@query(f"WITH RECURSIVE {GAPS.replace('GROUP BY ALL)', 'GROUP BY p.s1, p.s2, m1, m2, lo)')} SELECT 'planted' AS series_id, round(min(g / f), 4) + 0.0 AS min_gc, round(avg(g / f), 4) + 0.0 AS mean_gc, count(*) AS pairs FROM found")
+def gc_summary(spark, sf_dir):
+    pairs = C.own_pairs(C.centre_lists(T.occurrences(assigned(spark, sf_dir))))
+    return rounded(pairs.groupBy("series_id").agg(F.min("gc").alias("min_gc"), F.avg("gc").alias("mean_gc"), F.count("*").alias("pairs")), "min_gc", "mean_gc", digits=4)
+
+
+CDF = "CASE WHEN z >= 0 THEN 1 - tail ELSE tail END"
+
+
+@query(f"""WITH {ASSIGN}, big AS (SELECT series_id, state FROM (SELECT series_id, state, count(*) AS n FROM assign GROUP BY ALL) AS c ORDER BY n DESC, state LIMIT 1),
+v AS (SELECT series_id, state, unnest(['len', 'slope']) AS what, unnest([len::DOUBLE, slope]) AS v FROM assign SEMI JOIN big USING (series_id, state)),
+z AS (SELECT *, avg(v) OVER w AS mu, nullif(stddev_pop(v) OVER w, 0) AS sd, cume_dist() OVER (PARTITION BY what ORDER BY v) AS upto, (rank() OVER (PARTITION BY what ORDER BY v) - 1)::DOUBLE / count(*) OVER w AS below FROM v WINDOW w AS (PARTITION BY what)),
+y AS (SELECT *, (v - mu) / sd AS z, 1.0 / (1 + 0.2316419 * abs((v - mu) / sd)) AS k FROM z),
+x AS (SELECT *, exp(-z * z / 2) / 2.5066282746310002 * k * (0.319381530 + k * (-0.356563782 + k * (1.781477937 + k * (-1.821255978 + k * 1.330274429)))) AS tail FROM y)
+SELECT series_id, state, what, count(*) AS n, round(avg(v), 6) + 0.0 AS mu, round(min(sd), 6) + 0.0 AS sd, round(avg(power(z, 3)), 4) + 0.0 AS skewness, round(avg(power(z, 4)) - 3, 4) + 0.0 AS kurtosis, round(max(greatest(abs(upto - ({CDF})), abs(below - ({CDF})))), 6) + 0.0 AS ks FROM x GROUP BY series_id, state, what""")
+def gaussian_fit(spark, sf_dir):
+    found = M.gaussian_fit(assigned(spark, sf_dir)).select("series_id", "state", "what", "n", "mu", "sd", "skewness", "kurtosis", "ks")
+    return rounded(rounded(found, "mu", "sd", "ks"), "skewness", "kurtosis", digits=4)
+
+
+# correlation
 
 
 @query(f"""WITH {O.NATION}, b AS (SELECT a.series_id, a.x, c.x AS x0 FROM nation_day AS a JOIN nation_day AS c ON a.t = c.t AND c.series_id = 'nation_00' AND a.series_id <> 'nation_00')
 SELECT series_id, round(corr(x, x0), 6) + 0.0 AS corr, round(sqrt(sum(power(x - x0, 2))), 2) + 0.0 AS distance, count(*) AS n FROM b GROUP BY series_id""")
-def pearson_all_pairs(spark, sf_dir):
-    """All nations against nation 0; pearson_pairs has five of them."""
+def pearson_pairs(spark, sf_dir):
     return rounded(rounded(C.pearson(R.od_nation(spark, sf_dir), "nation_00"), "corr"), "distance", digits=2)
 
 
@@ -405,6 +475,11 @@ def value_error_lr(spark, sf_dir):
     return rounded(P.errors(P.lr_values(R.ev15_walk(spark, sf_dir))).select("series_id", "method", "h", "n", "abs_mean"), "abs_mean", digits=4)
 
 
+@query(f"{base('direction')} SELECT r.series_id, r.t0, r.h, round(regr_slope(f.x, f.t), 6) + 0.0 AS y FROM (SELECT a.series_id, a.t AS t0, CAST(hs.h AS INT) AS h FROM test AS a JOIN pts ON a.t = pts.t CROSS JOIN hs) AS r JOIN test AS f ON f.t BETWEEN r.t0 + r.h + 1 AND r.t0 + r.h + 20 GROUP BY ALL")
+def trend_truth(spark, sf_dir):
+    return rounded(P.trend_truth(R.ev15_walk(spark, sf_dir)), "y")
+
+
 @query(f"WITH {O.EV15_WALK}, l AS (SELECT series_id, t, x, lag(x, 1) OVER (ORDER BY t) AS l1, lag(x, 2) OVER (ORDER BY t) AS l2 FROM ev15_walk WHERE t <= 2000) SELECT series_id, round(covar_pop(x, l1), 2) + 0.0 AS c1, round(covar_pop(x, l2), 2) + 0.0 AS c2, round(covar_pop(l1, l2), 2) + 0.0 AS c12, round(var_pop(l1), 2) + 0.0 AS v1 FROM l WHERE l2 IS NOT NULL GROUP BY series_id")
 def ar_moments(spark, sf_dir):
     return rounded(B.lag_moments(R.ev15_walk(spark, sf_dir).where("t <= 2000")), "c1", "c2", "c12", "v1", digits=2)
@@ -499,5 +574,45 @@ def sliding_mean(spark, sf_dir):
     return series_out(R.ev15(spark, sf_dir).withColumn("x", F.avg("x").over(w)), 9)
 
 
+@query("SELECT strftime(ts, '%Y-%m-%d') AS day, " + ", ".join(f"count(*) FILTER (WHERE event_type = '{t}') AS \"{t}\"" for t in ("click", "error", "purchase", "signup", "view")) + " FROM events GROUP BY 1")
+def event_pivot(spark, sf_dir):
+    kinds = ["click", "error", "purchase", "signup", "view"]
+    e = table(spark, sf_dir, "events").select("event_type", F.date_format("ts", "yyyy-MM-dd").alias("day"))
+    return e.groupBy("day").pivot("event_type", kinds).agg(F.count("event_type")).select("day", *(F.coalesce(k, F.lit(0)).alias(k) for k in kinds))
+
+
+@query(f"WITH {ASSIGN}, {O.STATES} SELECT series_id, state, unnest(['mu_len', 'var_len']) AS measure, round(unnest([mu_len, var_len]), 6) + 0.0 AS value FROM states")
+def state_unpivot(spark, sf_dir):
+    wide = T.model_states(assigned(spark, sf_dir)).select("series_id", "state", "mu_len", "var_len")
+    return rounded(wide.unpivot(["series_id", "state"], ["mu_len", "var_len"], "measure", "value"), "value")
+
+
+@query("SELECT r AS tick, strftime(TIMESTAMP '2024-01-01' + INTERVAL 15 MINUTE * (r - 1), '%Y-%m-%d %H:%M') AS begins FROM (SELECT unnest(range(1, 97)) AS r) AS x")
+def tick_calendar(spark, sf_dir):
+    """The ticks of a day by a recursive table expression."""
+    return spark.sql("WITH RECURSIVE day(tick, begins) AS (SELECT CAST(1 AS BIGINT), TIMESTAMP_NTZ'2024-01-01 00:00:00' UNION ALL SELECT tick + 1, begins + INTERVAL '15' MINUTE FROM day WHERE tick < 96) SELECT tick, date_format(begins, 'yyyy-MM-dd HH:mm') AS begins FROM day")
+
+
+@query(f"WITH {SEGMENTS} SELECT series_id, t_start, round(err / len, 8) + 0.0 AS mse, CASE WHEN slope > 0.005 THEN 'up' WHEN slope < -0.005 THEN 'down' ELSE 'flat' END AS direction FROM segments")
+def sql_surface(spark, sf_dir):
+    """Segments as a view, and functions over them, in SQL."""
+    true_segments(spark, sf_dir).createOrReplaceTempView("linestate_segments")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION line_direction(slope DOUBLE) RETURNS STRING RETURN CASE WHEN slope > 0.005 THEN 'up' WHEN slope < -0.005 THEN 'down' ELSE 'flat' END")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION line_mse(err DOUBLE, len INT) RETURNS DOUBLE RETURN err / len")
+    return spark.sql("SELECT series_id, t_start, round(line_mse(err, len), 8) + 0.0D AS mse, line_direction(slope) AS direction FROM linestate_segments")
+
+
+@query(f"WITH {ASSIGN} SELECT series_id, state, round({O.SPREAD}, 6) + 0.0 AS r FROM assign GROUP BY series_id, state")
+def spread_udaf(spark, sf_dir):
+    """The spread of a cluster as a user-defined aggregate over Arrow batches."""
+
+    def spread_of(length: pd.Series, slope: pd.Series) -> float:
+        n = len(length)
+        return float(clusters.spread(n, length.sum(), (length**2).sum(), slope.sum(), (slope**2).sum()))
+
+    a = assigned(spark, sf_dir).withColumn("len", F.col("len").cast("double"))
+    return rounded(a.groupBy("series_id", "state").agg(F.pandas_udf(spread_of, "double")("len", "slope").alias("r")), "r")
+
+
 for _f in W.ALL:
     query()(_f)

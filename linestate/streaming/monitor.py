@@ -79,7 +79,7 @@ class Monitor:
         if u <= self.begin:
             return
         a, b = self.values[u - self.begin - 1], self.values[v - self.begin - 1]
-        if v - u <= distance and abs(a + b) > 0 and abs(a - b) <= percent * abs(a + b) / 2:
+        if v - u < distance and abs(a + b) > 0 and abs(a - b) < percent * abs(a + b) / 2:
             del self.cuts[-2], self.cells[-2]
 
 

@@ -97,7 +97,54 @@ def test_chunks_with_forced_seams():
     found = hmm.train(x, 0.05, 0.3)
     free = hmm.decode(x, found.model, 0.05, prior="freq")
     seams = [free.cuts[len(free.cuts) // 2]]
-    assert hmm.decode_chunked(x, found.model, 0.05, seams, "freq") == pytest.approx(free.log_score, abs=1e-9)
+    parts = hmm.decode_chunked(x, found.model, 0.05, seams, "freq")
+    assert parts.log_score == pytest.approx(free.log_score, abs=1e-9) and parts.cuts == free.cuts and (parts.states == free.states).all()
+    forced = hmm.decode_chunked(x, found.model, 0.05, [31, 60], "freq")
+    length, slope, _, sse = hmm.lines_of(x, forced.cuts)
+    assert {31, 60} <= set(forced.cuts) and (sse <= 0.05 + 1e-9).all() and forced.log_score <= free.log_score + 1e-9
+    assert hmm.score(found.model, length, slope, forced.states, "freq") == pytest.approx(forced.log_score, abs=1e-9)
+
+
+def test_refinement_splits_what_others_have_split():
+    # a rise of two slopes, in one line the first time (its parts meet flatly), in two lines later; the same lines before and after
+    down, gentle, steep = np.full(12, -0.06), np.full(12, 0.02), np.full(12, 0.05)
+    rng = np.random.default_rng(4)
+    x = np.concatenate([[0.0], np.cumsum(np.concatenate([down, gentle, steep] * 12))]) + rng.normal(size=433) * 0.001
+    cuts = [12 * k + 1 for k in range(1, 37)]
+    drawn = [c for c in cuts if c != 25]  # the first rise as one line
+    length, slope, _, _ = hmm.lines_of(x, drawn)
+    states = np.array([0, 3, *[0, 1, 2] * 11])
+    model = hmm.fit_model(length, slope, states)
+    found, ends, path, trace = hmm.refine(x, model, drawn, states, 0.2, cuts)
+    assert 25 in ends and found.k == 3 and len(ends) == 36 and trace[-1]["log_score"] > trace[0]["log_score"]
+
+
+def test_many_lines_raise_unless_asked_for():
+    x = walk(8, 200)
+    with pytest.raises(ValueError, match="max_lines"):
+        hmm.train(x, 0.01, 0.3, max_lines=10)
+    assert hmm.train(x, 0.01, 0.3, max_lines=10, micro=True).clustering == "micro" and hmm.train(x, 0.01, 0.3).clustering == "lines"
+
+
+def test_delayed_rises_after_bursts():
+    # four rises of one series follow the bursts of another, 5 ticks late, one stands alone
+    bursts, rises = [10, 50, 90, 130], [15, 55, 75, 95, 135]
+    assert forecast.pattern_correlation(bursts, rises) == forecast.pattern_correlation(rises, bursts) == (0.8, 25.0, 31.25)
+    assert forecast.gap_match(bursts, rises, "free") == pytest.approx(0.0)
+
+
+def test_objective_weighs_spread_by_size():
+    length, slope, states = np.array([10.0, 12, 20, 20]), np.array([0.1, 0.1, 0.5, 0.5]), np.array([0, 0, 1, 1])
+    r, i, f = clusters.objective(length, slope, states, 0.25)
+    assert r == pytest.approx(2 * (1 / 121)) and f == pytest.approx(0.25 * r + 0.75 * i)
+    assert clusters.objective(length, slope, states, 0.25, normalised=True)[0] == pytest.approx(r / 4)
+
+
+def test_reach_is_the_longest_feasible_line():
+    x = walk(9, 80) / 10
+    prefix = lines.Prefix(x)
+    for q, p in lines.reach(x, 0.05):
+        assert p == min(s for s in range(q - 1) if s == q - 2 or prefix.error(s, q) <= 0.05)
 
 
 def naive_bottom_up(x, eps):
@@ -166,9 +213,9 @@ def test_weight_dilemma():
     length, slope = (np.array(v, float) for v in zip(*seq, strict=True))
     by_shape, by_successor = np.array([0, 1, 0, 2, 3, 1] * 3), np.array([0, 1, 3, 2, 0, 1] * 3)
     f = lambda states, alpha: clusters.objective(length, slope, states, alpha)[2]
-    assert f(by_shape, 0.999) < f(by_successor, 0.999) and f(by_successor, 0.2) < f(by_shape, 0.2)
-    found = clusters.by_objective(length, slope, 0.2, 0.02)
-    assert clusters.objective(length, slope, found.states, 0.2)[2] <= f(by_successor, 0.2) + 1e-9
+    assert f(by_shape, 0.999) < f(by_successor, 0.999) and f(by_successor, 0.01) < f(by_shape, 0.01)  # the spread is summed over 18 lines
+    found = clusters.by_objective(length, slope, 0.01, 0.02)
+    assert clusters.objective(length, slope, found.states, 0.01)[2] <= f(by_successor, 0.01) + 1e-9
 
 
 def test_greedy_partner_cache_equals_plain_steps():

@@ -2,6 +2,7 @@ import json
 import os
 import subprocess
 import sys
+import time
 
 import numpy as np
 import pytest
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 import linestate.plans.queries as plans
 from linestate.functions import hmm
 from linestate.operators import correlation, prediction, segments, training
-from linestate.operators.series import normalise
+from linestate.operators.series import fill_linear, normalise
 from linestate.sources.scratch import stored
 from linestate.sources.tables import read_partitioned, write_partitioned
 from linestate.streaming import monitor
@@ -53,10 +54,57 @@ def test_rounds_end_on_plateaus(spark):
     assert len(rounds) < 30
 
 
+def test_splits_at_any_ticks(spark, monkeypatch):
+    monkeypatch.setattr(segments, "ROUNDS", 2)
+    rng = np.random.default_rng(5)
+    shapes = {"ramp": np.linspace(0, 1, 800) ** 3, "walk": rng.normal(size=301).cumsum() / 10}
+    key = lambda df, first: sorted((r.series_id, r.t_start - first, r.t_end - first) for r in df.collect())
+    expect = None
+    for first in (1, 2001, 100_000_000):
+        df = spark.createDataFrame([(s, t + first, float(v)) for s, x in shapes.items() for t, v in enumerate(x)], "series_id string, t long, x double")
+        assert segments.pair_lines(df).where("series_id = 'ramp'").count() == 400 and segments.pair_lines(df).where("series_id = 'walk'").count() == 150
+        got = key(segments.bottom_up_rounds(df, 1e-4), first)
+        expect = expect or got
+        assert got == expect == key(segments.bottom_up(df, 1e-4), first)
+    assert expect == key(segments.bottom_up(df, 1e-4, max_points=350), first)
+
+
+def test_gaps_fill_in_linear_time(spark):
+    n = 200_000
+    sparse = spark.range(0, n, 2).select(F.lit("s").alias("series_id"), (F.col("id") + 1).alias("t"), F.col("id").cast("double").alias("x"))
+    began = time.perf_counter()
+    full = fill_linear(sparse, n + 5)
+    assert full.agg(F.count("*"), F.max("t"), F.max(F.abs(F.col("x") - F.least(F.col("t") - 1, F.lit(n - 2))))).first()[:] == (n + 5, n + 5, 0.0)
+    # ticks beyond the asked end stay
+    assert fill_linear(sparse, 10).agg(F.max("t")).first()[0] == n - 1
+    assert time.perf_counter() - began < 90
+
+
+def test_chunked_decode_equals_the_function(spark, waves):
+    models = training.train(waves, 0.02, 0.1, train_points=480).cache()
+    got = training.decode_chunked(waves, models, 0.02, 100).orderBy("series_id", "t_start").collect()
+    for r in models.collect():
+        x = (values(waves, r.series_id) - r.lo) / (r.hi - r.lo)
+        whole = hmm.decode_chunked(x, training.model_of(r), 0.02, [100, 200, 300, 400], "freq")
+        mine = [g for g in got if g.series_id == r.series_id]
+        assert [g.t_end for g in mine] == whole.cuts and [g.state for g in mine] == list(whole.states) and [g.seg_id for g in mine] == list(range(1, len(mine) + 1))
+
+
+def test_both_models_come_from_one_training(waves):
+    rows = training.train(waves, 0.02, 0.1, train_points=400, refined=None).collect()
+    assert sorted((r.series_id, r.method) for r in rows) == [(f"s{k}", m) for k in range(3) for m in ("cluster_only", "refined")]
+
+
+def test_states_of_planted_cycles_are_recovered(spark):
+    found = {r.method: r for r in plans.QUERIES["state_recovery"](spark, "/root/testdata/sf0.01").collect()}
+    assert all(r.precision > 0.9 and r.recall > 0.9 and r.purity > 0.85 for r in found.values())
+    assert all(r.gain >= -1e-9 for r in plans.QUERIES["round_gains"](spark, "/root/testdata/sf0.001").collect())
+
+
 def test_whole_splits_cover_the_series(spark):
     key = lambda df: sorted((r.t_start, r.t_end) for r in df.collect())
-    got = key(plans.QUERIES["bottom_up_segments_whole"](spark, "/root/testdata/sf0.001"))
-    assert got == key(plans.QUERIES["bottom_up_rounds_whole"](spark, "/root/testdata/sf0.001"))
+    got = key(plans.QUERIES["bottom_up_segments"](spark, "/root/testdata/sf0.001"))
+    assert got == key(plans.QUERIES["bottom_up_rounds"](spark, "/root/testdata/sf0.001"))
     assert got[0][0] == 1 and got[-1][1] == 2400 and all(a[1] + 1 == b[0] for a, b in zip(got, got[1:], strict=False))
 
 
@@ -126,7 +174,7 @@ def test_all_nations_over_all_days(spark):
     got = {r.series_id: r.dtw for r in plans.QUERIES["dtw_nations"](spark, folder).collect()}
     assert set(got) == others and len(others) > 5
     assert np.isclose(got["nation_10"], plain_dtw(lists["nation_10"], lists["nation_00"], 10))
-    pairs = {r.series_id: r.n for r in plans.QUERIES["pearson_all_pairs"](spark, folder).collect()}
+    pairs = {r.series_id: r.n for r in plans.QUERIES["pearson_pairs"](spark, folder).collect()}
     assert set(pairs) == others
 
 
