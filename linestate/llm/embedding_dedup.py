@@ -1,8 +1,8 @@
 """Operator 8: near-duplicate vectors by dual traversal of cover trees; exact pairs with cosine >= 0.98 inside a label.
 
 Equal vectors of a label are one point with a weight. A label of more than CELL points is cut into cells by nearest pivot (pivots are a
-bounded sample of its points; every point is put into a cell) and cells into blocks of about CELL points by hash. Each block builds
-a cover tree once: nested nodes whose radii halve. Pairs of blocks meet unless their cells lie farther apart than covering radii
+bounded sample of its points; every point is put into a cell) and cells into blocks of about CELL points by hash. In each task that compares two
+blocks, either gets a cover tree: nested nodes whose radii halve (built again for every pair of blocks). Pairs of blocks meet unless their cells lie farther apart than covering radii
 and the threshold allow. Two trees are traversed together: a pair of nodes is left out when even its nearest members are too far
 apart, counted whole when even its farthest members are near enough, and opened otherwise; points meet by their exact cosine.
 A block pair returns counts and a spanning forest of its links, never the links themselves.
