@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import reduce
 
 import numpy as np
@@ -16,8 +17,9 @@ from ..operators import measures as M
 from ..operators import prediction as P
 from ..operators import series as R
 from ..operators import training as T
-from ..sources.scratch import stored
-from ..sources.tables import table
+from ..sources.scratch import shared_dir, stored
+from ..sources.tables import event_stream, table
+from ..streaming.monitor import online
 
 #: (eps_r, eps_c, eps_r sweep) by series.
 PARAMETERS = {"planted": (0.05, 0.1, (0.002, 0.01, 0.05, 0.2, 1.0)), "ev15_walk": (0.01, 0.3, (0.002, 0.005, 0.01, 0.02, 0.05)), "od_day_walk": (0.005, 0.3, (0.001, 0.002, 0.005, 0.01, 0.02))}
@@ -195,9 +197,18 @@ def w12_short_series(spark: SparkSession, sf_dir: str) -> DataFrame:
     return T.train_arrays(vectors, 0.05, 0.3, n_select=0.5).select("series_id", "m", "k")
 
 
+def online_states(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All events as a stream, through closed ticks and the model of the training part, to a state at each tick."""
+    models = stored(T.train(R.ev15(spark, sf_dir), 0.05, 0.3))
+    folder = f"{shared_dir(spark)}/linestate/online-{uuid.uuid4().hex}"
+    # all files in one micro-batch: the order of files is not that of events
+    online(event_stream(spark, f"{sf_dir}/events.parquet*", 2**31 - 1), models, 0.05, folder)
+    return spark.read.parquet(f"{folder}/states")
+
+
 def dtw_nations(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Warping distance of every nation to nation 0 over all days."""
     return C.dtw(R.normalise(R.od_nation(spark, sf_dir)), "nation_00")
 
 
-ALL = [train_model, refine_trace, round_gains, decode_planted, decode_in_chunks, w1_runtime, tab1_rollup, state_recovery, w9_distribution, w2_ratio, w3_eps_r, w4_eps_c, w5_trend, w6_direction, w7_values, rt_values, direct_lr_values, ar_values, w8_correlation, w12_short_series, dtw_nations]
+ALL = [train_model, refine_trace, round_gains, decode_planted, decode_in_chunks, w1_runtime, tab1_rollup, state_recovery, w9_distribution, w2_ratio, w3_eps_r, w4_eps_c, w5_trend, w6_direction, w7_values, rt_values, direct_lr_values, ar_values, w8_correlation, w12_short_series, online_states, dtw_nations]

@@ -18,6 +18,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.hmm import LineStateModel, log
 from ..functions.lines import Prefix
+from ..operators.training import model_of
 
 OUT = "series_id string, t long, x double, state int, cut long, elapsed long, slope double, level double"
 STATE = "memory string"
@@ -88,40 +89,98 @@ def replay(x, model: LineStateModel, eps_r: float, **options) -> list[dict]:
     return [r for v in x if (r := m.push(v)) is not None]
 
 
-def ticks(events: DataFrame, watermark: str = "30 minutes", width: str = "15 minutes") -> DataFrame:
-    """Mean value of each closed window of an event stream."""
+def ticks(events: DataFrame, watermark: str = "30 minutes", width: str = "15 minutes", origin: str = "2024-01-01 00:00:00", name: str = "ev15") -> DataFrame:
+    """Mean value of each closed window of an event stream, numbered from the origin: (series_id, ts, t, x)."""
     closed = events.withWatermark("ts", watermark).groupBy(F.window("ts", width)).agg(F.avg("value").alias("x"))
-    return closed.select(F.lit("ev15").alias("series_id"), F.col("window.start").alias("ts"), "x")
+    begin, end = F.unix_seconds("window.start"), F.unix_seconds("window.end")
+    t = (F.floor((begin - F.unix_seconds(F.lit(origin).cast("timestamp"))) / (end - begin)) + 1).cast("long")
+    return closed.select(F.lit(name).alias("series_id"), F.col("window.start").alias("ts"), t.alias("t"), "x")
+
+
+def late_rows(query) -> int:
+    """Rows that came after their windows had closed, in the progress that the query still holds (the last 100 micro-batches unless set
+    otherwise)."""
+    return sum(int(s["numRowsDroppedByWatermark"]) for p in query.recentProgress for s in p["stateOperators"])
+
+
+def advance(series_id: str, frames: Iterator[pd.DataFrame], own, eps_r: float, near: tuple[int, float] | None, state: GroupState, ttl_ms: int | None) -> pd.DataFrame | None:
+    """One series' values of a micro-batch through its state; own(rows) gives (model, lo, hi), or None for a series without a model.
+    Ticks at or before the last one are passed over. A state that has expired begins anew at the tick that comes next."""
+    if state.hasTimedOut:
+        state.remove()
+        return None
+    rows = [f for f in frames if len(f)]
+    found = own(rows[0]) if rows else None
+    if found is None:
+        return None
+    model, lo, hi = found
+    pdf = pd.concat(rows).sort_values("t")
+    pdf = pdf[pdf["x"].notna()]
+    held = json.loads(state.get[0]) if state.exists else None
+    m = Monitor(model, eps_r, held["monitor"] if held else None, near=near)
+    last, first = (held["last"], held["first"]) if held else (None, None)
+    out = []
+    for t, x in zip(pdf["t"].tolist(), ((pdf["x"] - lo) / ((hi - lo) or 1.0)).tolist(), strict=True):
+        if last is not None and t <= last[0]:
+            continue
+        first = t if first is None else first
+        gap = t - last[0] if last is not None else 1
+        for g in range(1, gap + 1):
+            value = x if g == gap else last[1] + (x - last[1]) * g / gap
+            if (row := m.push(value)) is not None:
+                out.append({"series_id": series_id, **row, "t": row["t"] + first - 1, "cut": row["cut"] + first - 1})
+        last = (t, x)
+    if len(pdf) and last is not None:
+        state.update((json.dumps({"monitor": m.memory(), "last": last, "first": first}),))
+        if ttl_ms:
+            state.setTimeoutTimestamp(max(int(pdf["ts"].max().timestamp() * 1000) + ttl_ms, state.getCurrentWatermarkMs() + 1))
+    return pd.DataFrame(out, columns=[c.split()[0] for c in OUT.split(", ")])
 
 
 def monitor(values: DataFrame, models: dict[str, tuple[LineStateModel, float, float]], eps_r: float, near: tuple[int, float] | None = None) -> DataFrame:
-    """Stream (series_id, t, x) -> states. Models: (model, lo, hi) by series; values of a micro-batch are taken in order of t."""
-    shared = values.sparkSession.sparkContext.broadcast(models)
+    """Stream (series_id, t, x) -> states. Models: (model, lo, hi) by series, a few of them (they travel with the task; a table of many
+    goes through `monitored`). Values of a micro-batch are taken in order of t."""
 
     def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        pdf = pd.concat(list(frames)).sort_values("t")
-        if key[0] not in shared.value:
-            return
-        model, lo, hi = shared.value[key[0]]
-        held = json.loads(state.get[0]) if state.exists else None
-        m = Monitor(model, eps_r, held["monitor"] if held else None, near=near)
-        last = held["last"] if held else None
-        rows = []
-        for t, x in zip(pdf["t"].tolist(), ((pdf["x"] - lo) / ((hi - lo) or 1.0)).tolist(), strict=True):
-            if last is not None and t <= last[0]:
-                continue
-            gap = t - last[0] if last is not None else 1
-            for g in range(1, gap + 1):
-                value = x if g == gap else last[1] + (x - last[1]) * g / gap
-                if (found := m.push(value)) is not None:
-                    rows.append({"series_id": key[0], **found})
-            last = (t, x)
-        state.update((json.dumps({"monitor": m.memory(), "last": last}),))
-        yield pd.DataFrame(rows, columns=[c.split()[0] for c in OUT.split(", ")])
+        found = advance(key[0], frames, lambda _: models.get(key[0]), eps_r, near, state, None)
+        if found is not None:
+            yield found
 
     return values.groupBy("series_id").applyInPandasWithState(run, OUT, STATE, "append", GroupStateTimeout.NoTimeout)
 
 
+def monitored(values: DataFrame, models: DataFrame, eps_r: float, near: tuple[int, float] | None = None, ttl_ms: int | None = None, watermark: str = "1 day") -> DataFrame:
+    """The same under a table of models: the stream joins the table on series_id, the key of the state too, so any number of models will
+    do; nothing is broadcast by hand. The table holds one row a series. ttl_ms: a series silent for so long, in event time behind the
+    watermark, loses its state and begins anew; values then need a time `ts`, and those later than the watermark are dropped."""
+    kept = values.withWatermark("ts", watermark).select("series_id", "t", "x", "ts") if ttl_ms else values.select("series_id", "t", "x")
+    rows = kept.join(models.drop("cuts", "path", "method", "clustering"), "series_id")
+
+    def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        found = advance(key[0], frames, lambda pdf: (model_of(pdf.iloc[0]), float(pdf["lo"].iloc[0]), float(pdf["hi"].iloc[0])), eps_r, near, state, ttl_ms)
+        if found is not None:
+            yield found
+
+    return rows.groupBy("series_id").applyInPandasWithState(run, OUT, STATE, "append", GroupStateTimeout.EventTimeTimeout if ttl_ms else GroupStateTimeout.NoTimeout)
+
+
+def online(events: DataFrame, models: DataFrame, eps_r: float, folder: str, near: tuple[int, float] | None = None, ttl_ms: int | None = None, **options) -> int:
+    """From raw events to stored states: one query appends closed ticks to folder/ticks, a second one follows that table under the models and
+    appends to folder/states. Each has a checkpoint of its own in the (shared) folder, so either goes on where it stopped, and a further
+    call takes what has come since. Takes what is there and ends; returns the number of late rows. Windows that the watermark has not
+    passed stay open. Options go to `ticks`."""
+    spark = events.sparkSession
+
+    def append(df: DataFrame, name: str):
+        q = df.writeStream.format("parquet").option("path", f"{folder}/{name}").option("checkpointLocation", f"{folder}/{name}_log").trigger(availableNow=True).outputMode("append").start()
+        q.awaitTermination()
+        return q
+
+    late = late_rows(append(ticks(events, **options), "ticks"))
+    append(monitored(spark.readStream.schema("series_id string, ts timestamp, t long, x double").parquet(f"{folder}/ticks"), models, eps_r, near, ttl_ms), "states")
+    return late
+
+
 def sessions(events: DataFrame, gap: str = "6 hours", watermark: str = "1 day") -> DataFrame:
     return events.withWatermark("ts", watermark).groupBy("user_id", F.session_window("ts", gap)).agg(F.count("*").alias("n"))
 

@@ -1,3 +1,4 @@
+import datetime
 import json
 import os
 import subprocess
@@ -13,7 +14,7 @@ from linestate.functions import hmm
 from linestate.operators import correlation, prediction, segments, training
 from linestate.operators.series import fill_linear, normalise
 from linestate.sources.scratch import stored
-from linestate.sources.tables import read_partitioned, write_partitioned
+from linestate.sources.tables import event_stream, read_partitioned, write_partitioned
 from linestate.streaming import monitor
 
 ROOT = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
@@ -195,6 +196,43 @@ def test_stream_equals_replay(spark, waves, tmp_path):
     assert got == {r["t"]: (r["state"], r["cut"]) for r in monitor.replay(x, model, 0.02)}
 
 
+def test_events_to_states(spark, waves, tmp_path):
+    at = lambda t, k: datetime.datetime(2024, 3, 1) + datetime.timedelta(minutes=15 * t + k)
+    x = values(waves, "s0")
+    schema = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
+    write = lambda rows, k: spark.createDataFrame([(0, ts, 0, "view", v, "{}") for ts, v in rows], schema).coalesce(1).write.parquet(f"{tmp_path}/in/{k}.parquet")
+    models = training.train(waves.where("series_id = 's0'").withColumn("series_id", F.lit("ev15")), 0.02, 0.1, train_points=480).cache()
+    folder, gone = f"file://{tmp_path}/out", {50, 51, 200}
+    stream = lambda: event_stream(spark, f"{tmp_path}/in/*.parquet", 100)
+    # two events a tick, of which the state sees the mean
+    write([(at(t, k), float(x[t]) + k - 5.5) for t in range(240) if t not in gone for k in (5, 6)], 0)
+    assert monitor.online(stream(), models, 0.02, folder) == 0
+    half = spark.read.parquet(f"{folder}/states").count()
+    write([(at(t, k), float(x[t]) + k - 5.5) for t in range(240, 480) for k in (5, 6)] + [(at(t, 0), 99.0) for t in (3, 4, 50)], 1)
+    assert monitor.online(stream(), models, 0.02, folder) > 0
+    got = {r.t: (r.state, r.cut) for r in spark.read.parquet(f"{folder}/states").collect()}
+    assert 230 <= half < 240 < len(got)
+    m, first = models.first(), 60 * 96 + 1
+    known = [t for t in range(max(got) - first + 1) if t not in gone]
+    line = (np.interp(range(known[-1] + 1), known, x[known]) - m.lo) / (m.hi - m.lo)
+    assert got == {r["t"] + first - 1: (r["state"], r["cut"] + first - 1) for r in monitor.replay(line, training.model_of(m), 0.02)}
+
+
+def test_silent_series_lose_their_state(spark, waves, tmp_path):
+    models = training.train(waves, 0.02, 0.1, train_points=480).cache()
+    waves = waves.withColumn("ts", F.timestamp_seconds(F.col("t") * 900))
+    for ttl, begins in ((None, 0), (3_600_000, 300)):
+        folder = tmp_path / str(ttl)
+        for k, rows in enumerate((waves.where("series_id = 's0' and t <= 200"), waves.where("series_id = 's1' and t <= 300"), waves.where("series_id = 's0' and t > 300"))):
+            rows.coalesce(1).write.parquet(f"{folder}/in/{k}.parquet")
+            stream = spark.readStream.schema(waves.schema).parquet(f"{folder}/in/*.parquet")
+            q = monitor.monitored(stream, models, 0.02, ttl_ms=ttl, watermark="1 hour").writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/log").trigger(availableNow=True).start()
+            q.awaitTermination(120)
+        later = spark.read.parquet(f"{folder}/out").where("series_id = 's0' and t > 200").agg(F.min("cut"), F.min("t")).first()
+        # kept state fills the gap from tick 200 on; a new one begins at tick 301
+        assert later[1] == (302 if ttl else 201) and (later[0] >= begins if ttl else later[0] < 200)
+
+
 def test_every_twin_names_a_query():
     assert set(plans.SQL) <= set(plans.QUERIES) and len(plans.QUERIES) > 70
 
