@@ -19,7 +19,7 @@ from ..operators import series as R
 from ..operators import training as T
 from ..sources.scratch import shared_dir, stored
 from ..sources.tables import event_stream, table
-from ..streaming.monitor import online
+from ..streaming.monitor import OUT, online
 
 #: (eps_r, eps_c, eps_r sweep) by series.
 PARAMETERS = {"planted": (0.05, 0.1, (0.002, 0.01, 0.05, 0.2, 1.0)), "ev15_walk": (0.01, 0.3, (0.002, 0.005, 0.01, 0.02, 0.05)), "od_day_walk": (0.005, 0.3, (0.001, 0.002, 0.005, 0.01, 0.02))}
@@ -203,7 +203,7 @@ def online_states(spark: SparkSession, sf_dir: str) -> DataFrame:
     folder = f"{shared_dir(spark)}/linestate/online-{uuid.uuid4().hex}"
     # all files in one micro-batch: the order of files is not that of events
     online(event_stream(spark, f"{sf_dir}/events.parquet*", 2**31 - 1), models, 0.05, folder)
-    return spark.read.parquet(f"{folder}/states")
+    return spark.read.schema(OUT).parquet(f"{folder}/states")
 
 
 def dtw_nations(spark: SparkSession, sf_dir: str) -> DataFrame:
