@@ -176,16 +176,24 @@ def tree_values(series: DataFrame, train_points: int = 2000, max_depth: int = 6)
     return with_truth(points, test, HORIZONS).select("series_id", F.lit("regression_tree").alias("method"), F.col("t").alias("t0"), "h", walked("features", "h").alias("yhat"), "y")
 
 
-def direct_values(series: DataFrame, horizon: int, train_points: int = 2000) -> DataFrame:
-    """One linear regression for one horizon."""
+def direct_values(series: DataFrame, horizons: tuple[int, ...] = HORIZONS, train_points: int = 2000) -> DataFrame:
+    """A linear regression of its own for each horizon. The fits are one for each horizon given, whatever the number of series."""
     from pyspark.ml.functions import array_to_vector
     from pyspark.ml.regression import LinearRegression
 
-    rows = lag_matrix(series, lead=horizon).where("y is not null").withColumn("v", array_to_vector("features"))
-    fitted = LinearRegression(featuresCol="v", labelCol="y", predictionCol="yhat").fit(rows.where(F.col("t") <= train_points - horizon))
     test = test_part(series, train_points)
-    points = rows.where(F.col("t") > train_points).withColumn("t", F.col("t") - train_points).join(test.where(is_test_point()).select("series_id", "t"), ["series_id", "t"])
-    return fitted.transform(points).select("series_id", F.lit("direct_regression").alias("method"), F.col("t").alias("t0"), F.lit(horizon).alias("h"), "yhat", "y")
+    points = test.where(is_test_point()).select("series_id", "t")
+
+    def one(h: int) -> DataFrame:
+        rows = lag_matrix(series, lead=h).where("y is not null").withColumn("v", array_to_vector("features"))
+        fitted = LinearRegression(featuresCol="v", labelCol="y", predictionCol="yhat").fit(rows.where(F.col("t") <= train_points - h))
+        asked = rows.where(F.col("t") > train_points).withColumn("t", F.col("t") - train_points).join(points, ["series_id", "t"])
+        return fitted.transform(asked).select("series_id", F.lit("direct_regression").alias("method"), F.col("t").alias("t0"), F.lit(h).alias("h"), "yhat", "y")
+
+    out = one(horizons[0])
+    for h in horizons[1:]:
+        out = out.unionByName(one(h))
+    return out
 
 
 def ar_predictions(series: DataFrame, p: int = 4, train_points: int = 2000) -> DataFrame:

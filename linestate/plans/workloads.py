@@ -16,6 +16,7 @@ from ..operators import correlation as C
 from ..operators import measures as M
 from ..operators import prediction as P
 from ..operators import series as R
+from ..operators import surface
 from ..operators import training as T
 from ..sources.scratch import shared_dir, stored
 from ..sources.tables import event_stream, table
@@ -140,7 +141,7 @@ def w7_values(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = [both_models(s, "values")]
     for name in PARAMETERS:
         scaled = stored(R.normalise(s.where(F.col("series_id") == name)))
-        rows += [P.lr_values(scaled), P.persistence_values(scaled), P.ar_predictions(scaled), P.tree_values(scaled)]
+        rows += [P.lr_values(scaled), P.persistence_values(scaled), P.ar_predictions(scaled), P.tree_values(scaled), P.direct_values(scaled)]
     return P.errors(union(rows))
 
 
@@ -174,7 +175,15 @@ def rt_values(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def direct_lr_values(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return P.direct_values(R.normalise(R.planted(spark, sf_dir)), 10)
+    return P.direct_values(stored(R.normalise(R.planted(spark, sf_dir))))
+
+
+def state_walk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """From each state of the planted model the states that follow over 40 ticks, by the table function in SQL."""
+    surface.register(spark)
+    T.train(R.planted(spark, sf_dir), *PARAMETERS["planted"][:2]).createOrReplaceTempView("linestate_models")
+    starts = "(SELECT struct(*) AS model, explode(sequence(0, size(mu_len) - 1)) AS origin FROM linestate_models)"
+    return spark.sql(f"SELECT m.model.series_id, m.origin, w.* FROM {starts} m, LATERAL walk_states(m.model, m.origin, 0D, 40) w")
 
 
 def ar_values(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -211,4 +220,4 @@ def dtw_nations(spark: SparkSession, sf_dir: str) -> DataFrame:
     return C.dtw(R.normalise(R.od_nation(spark, sf_dir)), "nation_00")
 
 
-ALL = [train_model, refine_trace, round_gains, decode_planted, decode_in_chunks, w1_runtime, tab1_rollup, state_recovery, w9_distribution, w2_ratio, w3_eps_r, w4_eps_c, w5_trend, w6_direction, w7_values, rt_values, direct_lr_values, ar_values, w8_correlation, w12_short_series, online_states, dtw_nations]
+ALL = [train_model, refine_trace, round_gains, decode_planted, decode_in_chunks, w1_runtime, tab1_rollup, state_recovery, w9_distribution, w2_ratio, w3_eps_r, w4_eps_c, w5_trend, w6_direction, w7_values, rt_values, direct_lr_values, state_walk, ar_values, w8_correlation, w12_short_series, online_states, dtw_nations]

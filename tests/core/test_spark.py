@@ -10,8 +10,8 @@ import pytest
 from pyspark.sql import functions as F
 
 import linestate.plans.queries as plans
-from linestate.functions import hmm
-from linestate.operators import correlation, prediction, segments, training
+from linestate.functions import forecast, hmm
+from linestate.operators import correlation, prediction, segments, surface, training
 from linestate.operators.series import fill_linear, normalise
 from linestate.sources.scratch import stored
 from linestate.sources.tables import event_stream, read_partitioned, write_partitioned
@@ -245,3 +245,37 @@ def test_core_works_without_the_text_subpackage(tmp_path):
     shutil.copy(f"{ROOT}/__spark_entry__.py", tmp_path)
     out = subprocess.run([sys.executable, "-c", code, str(tmp_path)], capture_output=True, text=True, cwd=tmp_path, env={k: v for k, v in os.environ.items() if k != "PYTHONPATH"}, check=True)
     assert json.loads(out.stdout.splitlines()[-1]) == []
+
+
+def test_state_walk_in_sql_equals_the_walk(spark, waves):
+    surface.register(spark)
+    models = training.train(waves, 0.01, 0.3)
+    rows = models.collect()
+    models.createOrReplaceTempView("walk_models")
+    starts = "(SELECT struct(*) AS model, explode(sequence(-1, size(mu_len))) AS origin FROM walk_models)"
+    got = spark.sql(f"SELECT m.model.series_id, m.origin, w.* FROM {starts} m, LATERAL walk_states(m.model, m.origin, 3D, 50) w").collect()
+    want = set()
+    for r in rows:
+        m = training.model_of(r)
+        for origin in range(m.k):  # states that the model lacks, -1 and k here, give no rows
+            start = 0
+            for step, (ticks, slope, state) in enumerate(forecast.pieces(m, origin, 3.0, 50)):
+                want.add((r.series_id, origin, step, state, start, ticks, slope))
+                start += ticks
+            assert start == 50
+    assert {tuple(x) for x in got} == want and len(got) == len(want)
+    assert spark.sql("SELECT w.* FROM (SELECT struct(*) AS model FROM walk_models) m, LATERAL walk_states(m.model, CAST(NULL AS INT), 0D, 5) w").isEmpty()
+    assert spark.sql("SELECT w.* FROM (SELECT struct(*) AS model FROM walk_models) m, LATERAL walk_states(m.model, 0, 0D, 0) w").isEmpty()
+
+
+def test_direct_regression_has_each_horizon(spark):
+    # y = x(t + h) of a pure sine is a linear function of two lags, so each of the fits is exact
+    n, train = 700, 400
+    rows = [("s", t, float(np.sin(t / 7))) for t in range(1, n + 1)]
+    series = spark.createDataFrame(rows, "series_id string, t long, x double")
+    got = prediction.direct_values(series, train_points=train).collect()
+    assert {r.h for r in got} == set(prediction.HORIZONS)
+    points = prediction.test_points(n - train)
+    assert sorted((r.t0, r.h) for r in got) == sorted((t, h) for t in points for h in prediction.HORIZONS if t + h <= n - train)
+    for r in got:
+        assert r.y == pytest.approx(np.sin((train + r.t0 + r.h) / 7)) and r.yhat == pytest.approx(r.y, abs=1e-5)
