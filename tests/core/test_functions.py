@@ -126,6 +126,22 @@ def test_many_lines_raise_unless_asked_for():
     assert hmm.train(x, 0.01, 0.3, max_lines=10, micro=True).clustering == "micro" and hmm.train(x, 0.01, 0.3).clustering == "lines"
 
 
+@pytest.mark.parametrize("noise", [0.0, 0.002])
+def test_refinement_splits_a_rise_again(noise):
+    # a rise of two slopes is one line at first and two lines later, between the same falls; the state of the one line is noise
+    repeats, eps_r = 6, 0.2
+    step = np.tile(np.concatenate([np.full(10, -0.08), np.full(8, 0.03), np.full(8, 0.07)]), repeats)
+    x = step.cumsum() + noise * np.random.default_rng(0).normal(size=len(step))
+    cuts = [10, 26] + [26 * k + end for k in range(1, repeats) for end in (10, 18, 26)]
+    states = np.array([0, 3] + [0, 1, 2] * (repeats - 1))
+    assert lines.Prefix(x).line(10, 26)[2] <= eps_r  # so the error alone does not ask for a cut
+    length, slope, _, _ = hmm.lines_of(x, cuts)
+    model, found, path, trace = hmm.refine(x, hmm.fit_model(length, slope, states), cuts, states, eps_r, None)
+    assert found == [26 * k + end for k in range(repeats) for end in (10, 18, 26)]
+    assert model.k == 3 and path.tolist() == [0, 1, 2] * repeats
+    assert trace[-1]["log_score"] > trace[0]["log_score"]
+
+
 def test_delayed_rises_after_bursts():
     # four rises of one series follow the bursts of another, 5 ticks late, one stands alone
     bursts, rises = [10, 50, 90, 130], [15, 55, 75, 95, 135]
