@@ -187,12 +187,11 @@ def decode_chunked(series: DataFrame, models: DataFrame, eps_r: float, chunk: in
     chunk-th tick. Each chunk gives a matrix of best scores from state to state, whose max-plus product (a few numbers a chunk, one
     worker a series) fixes the states at the seams; then every chunk is decoded between its states. Equals the whole decode where that
     has ends at the seams; elsewhere its score is the best among splits that do. A last chunk of one tick joins the one before."""
-    w = Window.partitionBy("series_id")
-    place = F.col("t") - F.min("t").over(w)
-    n = F.count("*").over(w)
-    part = F.least(F.floor(place / chunk), F.greatest(F.floor((n - 2) / chunk), F.lit(0))).cast("int")
+    # limits by aggregation, not by a window, which would bring a whole series into one task
+    limits = series.groupBy("series_id").agg(F.min("t").alias("_first"), F.count("*").alias("_n"))
+    part = F.least(F.floor((F.col("t") - F.col("_first")) / chunk), F.greatest(F.floor((F.col("_n") - 2) / chunk), F.lit(0))).cast("int")
     held = models.select("series_id", F.struct(*[c for c in models.columns if c != "series_id"]).alias("model"))
-    points = series.withColumn("chunk", part).groupBy("series_id", "chunk").agg(F.array_sort(F.collect_list(F.struct("t", "x"))).alias("points"))  # at most chunk + 1 each
+    points = series.join(limits, "series_id").withColumn("chunk", part).groupBy("series_id", "chunk").agg(F.array_sort(F.collect_list(F.struct("t", "x"))).alias("points"))  # at most chunk + 1 each
     points = stored(points.join(held, "series_id"))
 
     def values(row) -> tuple[np.ndarray, LineStateModel, int]:
