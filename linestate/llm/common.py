@@ -42,17 +42,21 @@ def work_dir(spark: SparkSession, label: str) -> str:
     return path
 
 
-def stored(df: DataFrame, label: str, batch: int = 1000) -> DataFrame:
+def stored(df: DataFrame, label: str, batch: int = 1000, free: bool = False) -> DataFrame:
     """The rows written once as Parquet in the shared folder: cuts lineage, survives lost executors.
 
-    batch: rows that go to Python workers at once, which bounds their memory where rows are long."""
-    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
-    path, before = work_dir(df.sparkSession, label), conf.get(key, None)
-    conf.set(key, str(batch))
+    batch: rows that go to Python workers at once, which bounds their memory where rows are long. free: the shuffle files behind the
+    rows go when these are written, not when the driver happens to collect its garbage."""
+    conf = df.sparkSession.conf
+    settings = {"spark.sql.execution.arrow.maxRecordsPerBatch": str(batch)} | ({"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true"} if free else {})
+    path, before = work_dir(df.sparkSession, label), {key: conf.get(key, None) for key in settings}
+    for key, value in settings.items():
+        conf.set(key, value)
     try:
         df.write.parquet(path)
     finally:
-        conf.set(key, before) if before else conf.unset(key)
+        for key, value in before.items():
+            conf.set(key, value) if value else conf.unset(key)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -9,18 +9,21 @@ what a node has beyond its need is its spare. A node with no spare also indexes
 
 Postings meet by signature. Each bucket proposes (node, smallest node); proposals are pruned by parity sketches (a lower bound
 of the difference, so nothing is lost) and verified on the full sets. Buckets of three or more nodes whose members are not yet in
-one component then propose pairs across components: first the nearest of each component, then all. For this, buckets with the same
-smallest node are united, so that copies which share many signatures meet once. A bucket of more than HEAVY nodes proposes further stars before that, and
+one component then propose pairs across components: all at once if they are no more than its components, else first the nearest of each
+component, then all. For this, buckets with the same smallest node are united, so that copies which share many signatures meet once. A bucket of more than HEAVY nodes proposes further stars before that, and
 keeps only members whose spare its kind of bucket has used up: any other member meets its partners in a lighter bucket. So
 components are complete; links inside a component are not all tested.
 
-Hashes have 64 bits; equal hashes count as equal shingles and sets. Null and empty texts have an empty set and link with
+Hashes of shingles and sets have 64 bits; equal hashes count as equal shingles and sets. A posting travels with the lowest SIG_BYTES
+of its signature, and the number of its bucket, one for each partition, comes from the others: two signatures taken for one only make
+a bucket of more nodes. Null and empty texts have an empty set and link with
 nothing (component: the own doc_id). Rows that repeat a doc_id are one node each by content; null doc_ids stay out of minima.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -28,7 +31,11 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import components, partitions, stored, table
+from .common import components, partitions, table
+from .common import stored as _stored
+
+#: The shuffle files of a step go with it.
+stored = partial(_stored, free=True)
 
 WORDS = 5
 #: Similarity of at least 3 / 4; (x + y) // 7 differing tokens at most.
@@ -39,6 +46,8 @@ STAR_ROUNDS = 1
 #: Rounds in which each component of a bucket proposes its nearest pair, before all pairs across components are proposed.
 NEAREST_ROUNDS = 2
 CHUNK_BYTES = 4 << 20
+#: Bytes of a signature that travel; the bucket comes from the bits above them.
+SIG_BYTES = 5
 #: Postings that an extracting task holds, and rows of them that go to a worker at once (a row has a bucket's share of a flush).
 FLUSH, ROWS_AT_ONCE = 500_000, 100
 #: Needed-document lists up to this many rows are sent to every task; beyond it the join shuffles.
@@ -264,12 +273,13 @@ def extract(buckets: int):
         def flush() -> pa.RecordBatch:
             sigs = np.concatenate([x for x, _ in held])
             nodes = np.repeat(np.array([x for _, x in held], np.int64), [len(x) for x, _ in held])
-            to = (sigs >> U(20)) % U(buckets)
+            to = ((sigs >> U(8 * SIG_BYTES)) * U(buckets)) >> U(64 - 8 * SIG_BYTES)
             order = np.argsort(to, kind="stable")
             sigs, nodes, to = sigs[order], nodes[order], to[order]
             edges = np.concatenate([[0], np.flatnonzero(to[1:] != to[:-1]) + 1, [len(to)]])
             spans = list(zip(edges[:-1], edges[1:], strict=True))
-            return rows_of(kind=[1] * len(spans), bucket=to[edges[:-1]].astype(np.int32), x=[sigs[i:j].tobytes() for i, j in spans], y=[nodes[i:j].tobytes() for i, j in spans])
+            sent = sigs.view(np.uint8).reshape(-1, 8)[:, :SIG_BYTES]
+            return rows_of(kind=[1] * len(spans), bucket=to[edges[:-1]].astype(np.int32), x=[sent[i:j].tobytes() for i, j in spans], y=[nodes[i:j].tobytes() for i, j in spans])
 
         for batch in batches:
             ids = batch.column("doc_id").to_pylist()
@@ -307,7 +317,10 @@ def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if len(docs := np.flatnonzero(kind == 0)):
             yield batch.take(pa.array(docs))
         for i in np.flatnonzero(kind == 1):
-            sigs.append(np.frombuffer(batch.column("x")[i].as_py(), U))
+            sent = np.frombuffer(batch.column("x")[i].as_py(), np.uint8).reshape(-1, SIG_BYTES)
+            whole = np.zeros((len(sent), 8), np.uint8)
+            whole[:, :SIG_BYTES] = sent
+            sigs.append(whole.view(U)[:, 0] | U(batch.column("bucket")[i].as_py() << 8 * SIG_BYTES))
             nodes.append(np.frombuffer(batch.column("y")[i].as_py(), np.int64))
     if not sigs:
         return
@@ -381,8 +394,9 @@ def near(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
 
 
 def across(rest: DataFrame, nodes: DataFrame, parts: int, nearest: bool = False) -> DataFrame:
-    """Pairs (a, b) of members of a bucket that lie in two components and that sizes and sketches allow; if nearest, only the one of
-    least sketch distance out of each component, which unites most of them with few pairs before all are asked for.
+    """Pairs (a, b) of members of a bucket that lie in two components and that sizes and sketches allow. If nearest, a bucket with more of
+    them than components gives only that of least sketch distance out of each component, which unites most of them with few pairs
+    before all are asked for, and a row (bucket) says that it has more to ask.
 
     Buckets of more than BLOCK members are cut into blocks whose pairs are tasks, so no task holds a whole bucket. A member carries the
     list of its buckets (never longer than its own signatures), so that a pair comes out of the smallest that it shares only."""
@@ -393,12 +407,12 @@ def across(rest: DataFrame, nodes: DataFrame, parts: int, nearest: bool = False)
     dealt = cut.withColumn("other", other).select(F.xxhash64("bucket", F.least("block", "other"), F.greatest("block", "other")).alias("task"), (F.col("block") <= F.col("other")).cast("int").alias("side"), (F.col("block") == F.col("other")).alias("alone"), "node", "root", "bucket")
     rows = dealt.join(nodes.select("node", "n", "sketch").join(lists, "node"), "node").repartition(parts, "task").sortWithinPartitions("task")
 
-    def pairs(group: dict[str, list]) -> list[tuple[int, int]]:
+    def pairs(group: dict[str, list]) -> tuple[list[tuple[int, int]], bool]:
         n, node, root = (np.array(group[k], np.int64) for k in ("n", "node", "root"))
         alone, side = group["alone"][0], np.array(group["side"])
         sketches, held, here = [np.frombuffer(x, np.uint8) for x in group["sketch"]], [set(x) for x in group["held"]], group["bucket"][0]
         lengths = np.array([len(x) for x in sketches])
-        found, best = [], {}
+        found, best, close_ones, most = [], {}, 0, len(np.unique(root))
         for size in np.unique(lengths):
             mine, rest = np.flatnonzero(lengths == size), np.flatnonzero((lengths == size) | (lengths == 2 * size))
             x, y = (np.stack([folded(sketches[i], size) for i in rows]) for rows in (mine, rest))
@@ -410,20 +424,28 @@ def across(rest: DataFrame, nodes: DataFrame, parts: int, nearest: bool = False)
                     gap = np.bitwise_count(y[some] ^ x[k]).sum(axis=1, dtype=np.int64)
                     close = gap <= (n[rest[some]] + n[i]) // 7
                     some, gap = rest[some[close]], gap[close]
-                    if not nearest:
+                    close_ones += len(some)
+                    if not nearest or close_ones <= most:
                         found += [(max(node[i], node[j]), min(node[i], node[j])) for j in some.tolist() if min(held[i] & held[j]) == here]
-                    elif len(some):
+                    if nearest and len(some):
                         # ties by node, so that all buckets choose alike
                         for j, g in zip(some.tolist(), gap.tolist(), strict=True):
                             pair = (g, max(node[i], node[j]), min(node[i], node[j]))
                             for r in (root[i], root[j]):
                                 if r not in best or pair < best[r]:
                                     best[r] = pair
-        return list({(a, b) for _, a, b in best.values()}) if nearest else found
+        more = nearest and close_ones > most
+        return list({(a, b) for _, a, b in best.values()}) if more else found, more
+
+    def ask(group: dict[str, list], out: set, waiting: set) -> None:
+        found, more = pairs(group)
+        out.update(found)
+        if more:
+            waiting.add(group["bucket"][0])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = ("side", "alone", "node", "root", "n", "sketch", "held", "bucket")
-        held, task, out = {k: [] for k in names}, None, set()
+        held, task, out, waiting = {k: [] for k in names}, None, set(), set()
         for batch in batches:
             tasks = batch.column("task").to_numpy()
             columns = {k: batch.column(k).to_pylist() for k in names}
@@ -432,7 +454,7 @@ def across(rest: DataFrame, nodes: DataFrame, parts: int, nearest: bool = False)
                 if i == j:
                     continue
                 if tasks[i] != task and held["node"]:
-                    out.update(pairs(held))
+                    ask(held, out, waiting)
                     held = {k: [] for k in names}
                 task = tasks[i]
                 for k in names:
@@ -441,15 +463,18 @@ def across(rest: DataFrame, nodes: DataFrame, parts: int, nearest: bool = False)
                 yield of(out)
                 out = set()
         if held["node"]:
-            out.update(pairs(held))
+            ask(held, out, waiting)
         if out:
             yield of(out)
+        if waiting:
+            none = pa.nulls(len(waiting), pa.int64())
+            yield pa.RecordBatch.from_arrays([none, none, pa.array(sorted(waiting), pa.int64())], names=["a", "b", "bucket"])
 
     def of(found: set) -> pa.RecordBatch:
         a, b = np.array(sorted(found), np.int64).T
-        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.nulls(len(a), pa.int64())], names=["a", "b", "bucket"])
 
-    return rows.select("task", "side", "alone", "node", "root", "n", "sketch", "held", "bucket").mapInArrow(run, "a long, b long")
+    return rows.select("task", "side", "alone", "node", "root", "n", "sketch", "held", "bucket").mapInArrow(run, "a long, b long, bucket long")
 
 
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -476,11 +501,11 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     spark = docs.sparkSession
     docs = docs.select("doc_id", "text")
     parts = partitions(spark)
-    found = docs.mapInArrow(extract(4 * parts), ROWS).repartition(parts, "bucket").mapInArrow(meet, ROWS)
+    found = docs.mapInArrow(extract(parts), ROWS).repartitionById(parts, "bucket").mapInArrow(meet, ROWS)
     found = stored(found, "join-met", ROWS_AT_ONCE)
     members = found.where("kind = 0").select(F.col("a").alias("doc_id"), F.col("b").alias("node"), F.col("c").alias("n"), F.col("d").alias("own"), F.col("e").alias("next"), F.col("x").alias("sketch"), F.col("f").alias("key"))
     nodes = stored(members.where("node is not null and sketch is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id"), F.first("n").alias("n"), F.first("sketch").alias("sketch"), F.least(F.first("own"), F.coalesce(F.first("next"), F.first("own"))).alias("spare")), "join-nodes")
-    open_buckets = stored(found.where("kind = 3").groupBy(F.col("a").alias("bucket"), F.col("b").alias("node")).agg(F.sum("c").alias("units"), F.first("d").alias("size"), F.first("f").alias("low")), "join-open")
+    heavy_buckets = stored(found.where(F.col("kind") == 3).where(F.col("d") > HEAVY).groupBy(F.col("a").alias("bucket"), F.col("b").alias("node")).agg(F.sum("c").alias("units")), "join-open")
     tested: list[DataFrame] = []
     links: list[DataFrame] = []
     roots = None
@@ -507,7 +532,7 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
 
     def heavy_rest() -> DataFrame:
         """Of heavy buckets that hold more than one component the members whose cover heavy buckets have used up, if they lie in two."""
-        heavy = rooted(open_buckets.where(F.col("size") > HEAVY))
+        heavy = rooted(heavy_buckets)
         mixed = heavy.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi").select("bucket")
         heavy = stored(heavy.join(mixed, "bucket", "left_semi"), "join-mixed")
         lost = heavy.groupBy("node").agg(F.sum("units").alias("lost"), F.first("root").alias("root")).join(nodes.select("node", "spare"), "node")
@@ -520,8 +545,8 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
     test(found.where("kind = 2").select("a", "b"))
     roots = stored(components(all_links(), "join"), "join-roots")
     # buckets with the same smallest node are one from here on: each member once, not once for each signature it shares with that node
-    rest = open_buckets.where(F.col("size") <= HEAVY).select(F.col("low").alias("bucket"), "node").distinct()
-    if open_buckets.where(F.col("size") > HEAVY).isEmpty():
+    rest = found.where(F.col("kind") == 3).where(F.col("d") <= HEAVY).select(F.col("f").alias("bucket"), F.col("b").alias("node")).distinct()
+    if heavy_buckets.isEmpty():
         rest = rooted(rest)
     else:
         for _ in range(STAR_ROUNDS):
@@ -536,13 +561,16 @@ def join(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
         big = heavy_rest()
         rest = rooted(rest).select("bucket", "node", "root").unionByName(big.select("bucket", "node", "root"))
     rest = stored(rest, "join-rest")
-    for _ in range(NEAREST_ROUNDS):
-        test(across(rest, nodes, parts, nearest=True), near_already=True)
-        if links[-1].isEmpty():
+    for k in range(NEAREST_ROUNDS + 1):
+        nearest = k < NEAREST_ROUNDS and not (k and links[-1].isEmpty())
+        asked = stored(across(rest, nodes, parts, nearest), "join-asked")
+        test(asked.where("bucket is null").select("a", "b"), near_already=True)
+        # the others have asked for all their pairs
+        rest = rest.join(asked.where("bucket is not null").select("bucket").distinct(), "bucket", "left_semi").select("bucket", "node")
+        if not nearest or rest.isEmpty():
             break
         roots = stored(components(all_links(), "join"), "join-roots")
-        rest = stored(rooted(rest.drop("root")), "join-rest")
-    test(across(rest, nodes, parts), near_already=True)
+        rest = stored(rooted(rest), "join-rest")
     return members.select("doc_id", "node", "n", "key"), stored(components(all_links(), "join"), "join-roots")
 
 
