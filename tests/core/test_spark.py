@@ -233,6 +233,22 @@ def test_silent_series_lose_their_state(spark, waves, tmp_path):
         assert later[1] == (302 if ttl else 201) and (later[0] >= begins if ttl else later[0] < 200)
 
 
+@pytest.mark.parametrize("times", [["2024-01-02 23:59:59", "2024-01-02 00:00:00", "2024-01-05 00:14:59", None, "2024-02-01 13:15:00"], [None]])
+def test_tick_calendar_reads_events(spark, tmp_path, times):
+    import duckdb
+
+    spark.createDataFrame([(t,) for t in times], "t string").selectExpr("CAST(t AS TIMESTAMP_NTZ) AS ts").write.parquet(f"{tmp_path}/events.parquet")
+    df = plans.QUERIES["tick_calendar"](spark, str(tmp_path))
+    assert any("events.parquet" in f for f in df.inputFiles())
+    rows = [tuple(r) for r in df.orderBy("tick").collect()]
+    twin = plans.SQL["tick_calendar"].replace("FROM events", f"FROM '{tmp_path}/events.parquet/*.parquet'")
+    assert rows == duckdb.sql(f"{twin} ORDER BY 1").fetchall() and len(rows) == 96
+    known = [t for t in times if t]
+    assert sum(r[2] for r in rows) == len(known)
+    if known:
+        assert rows[0] == (1, "2024-01-02 00:00", 2) and rows[53] == (54, "2024-01-02 13:15", 1) and rows[95] == (96, "2024-01-02 23:45", 1)
+
+
 def test_every_twin_names_a_query():
     assert set(plans.SQL) <= set(plans.QUERIES) and len(plans.QUERIES) > 70
 
